@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from .minhash import op2_minhash
 from .mixing import op1_mixing
 from .sharding import op4_sharding
 
 QUERIES = {
     "op1_mixing": op1_mixing,
+    "op2_minhash": op2_minhash,
     "op4_sharding": op4_sharding,
 }
 ORACLES: dict[str, str] = {}
