@@ -5,10 +5,12 @@ from __future__ import annotations
 from .minhash import op2_minhash
 from .mixing import op1_mixing
 from .sharding import op4_sharding
+from .toxicity import op6_toxicity
 
 QUERIES = {
     "op1_mixing": op1_mixing,
     "op2_minhash": op2_minhash,
     "op4_sharding": op4_sharding,
+    "op6_toxicity": op6_toxicity,
 }
 ORACLES: dict[str, str] = {}
