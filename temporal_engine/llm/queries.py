@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .langid import op10_langid
 from .minhash import op2_minhash
 from .mixing import op1_mixing
 from .sharding import op4_sharding
@@ -12,5 +13,6 @@ QUERIES = {
     "op2_minhash": op2_minhash,
     "op4_sharding": op4_sharding,
     "op6_toxicity": op6_toxicity,
+    "op10_langid": op10_langid,
 }
 ORACLES: dict[str, str] = {}
