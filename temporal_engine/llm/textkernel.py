@@ -69,13 +69,21 @@ def chunks(offsets: np.ndarray, size: int = CHUNK) -> Iterator[tuple[int, int]]:
         i = min(j, n)
 
 
+def _after_wide_space(raw: np.ndarray) -> np.ndarray:
+    """Places behind a character that may be white space outside ASCII: no unit begins there."""
+    out = np.zeros(len(raw), bool)
+    out[2:] = (raw[:-2] == 0xC2) & ((raw[1:-1] == 0x85) | (raw[1:-1] == 0xA0))
+    out[3:] |= (raw[:-3] >= 0xE1) & (raw[:-3] <= 0xE3)
+    return out
+
+
 class Words:
     """Words of a chunk of documents: start and end in the chunk's bytes, hash, and the first word of each document."""
 
     __slots__ = ("end", "first", "hash", "start")
 
-    def __init__(self, raw: np.ndarray, offsets: np.ndarray, split: np.ndarray = IS_SPACE, fold: np.ndarray | None = LOWER, glue: bool = False):
-        """glue: white space belongs to the word that follows (units for sub-word encoders)."""
+    def __init__(self, raw: np.ndarray, offsets: np.ndarray, split: np.ndarray = IS_SPACE, fold: np.ndarray | None = LOWER, glue: bool = False, extra_cuts=None):
+        """glue: white space belongs to the word that follows (units for sub-word encoders); extra_cuts(raw): where else to cut."""
         n = len(raw)
         if n == 0:
             self.start = self.end = np.zeros(0, np.int64)
@@ -88,6 +96,9 @@ class Words:
         if glue:
             begins = space.copy()
             begins[1:] &= ~space[:-1]
+            begins &= ~_after_wide_space(raw)
+            if extra_cuts is not None:
+                begins |= extra_cuts(raw)
             begins |= cut[:-1]
             self.start = np.flatnonzero(begins)
             self.end = np.append(self.start[1:], n)
