@@ -6,6 +6,7 @@ from .langid import op10_langid
 from .minhash import op2_minhash
 from .mixing import op1_mixing
 from .sharding import op4_sharding
+from .telephony import op5_telephony
 from .tokenbin import op8_token_binary
 from .toxicity import op6_toxicity
 
@@ -13,6 +14,7 @@ QUERIES = {
     "op1_mixing": op1_mixing,
     "op2_minhash": op2_minhash,
     "op4_sharding": op4_sharding,
+    "op5_telephony": op5_telephony,
     "op6_toxicity": op6_toxicity,
     "op8_token_binary": op8_token_binary,
     "op10_langid": op10_langid,
