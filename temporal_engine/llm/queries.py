@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .cosine import op7_cosine
 from .langid import op10_langid
 from .minhash import op2_minhash
 from .mixing import op1_mixing
@@ -16,6 +17,7 @@ QUERIES = {
     "op4_sharding": op4_sharding,
     "op5_telephony": op5_telephony,
     "op6_toxicity": op6_toxicity,
+    "op7_cosine": op7_cosine,
     "op8_token_binary": op8_token_binary,
     "op10_langid": op10_langid,
 }
