@@ -6,6 +6,7 @@ from .cosine import op7_cosine
 from .langid import op10_langid
 from .minhash import op2_minhash
 from .mixing import op1_mixing
+from .sentencepiece import op9_sentencepiece
 from .sharding import op4_sharding
 from .telephony import op5_telephony
 from .tokenbin import op8_token_binary
@@ -19,6 +20,7 @@ QUERIES = {
     "op6_toxicity": op6_toxicity,
     "op7_cosine": op7_cosine,
     "op8_token_binary": op8_token_binary,
+    "op9_sentencepiece": op9_sentencepiece,
     "op10_langid": op10_langid,
 }
 ORACLES: dict[str, str] = {}

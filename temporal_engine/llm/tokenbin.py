@@ -35,7 +35,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .shared import Scratch, load
-from .textkernel import U, Words, buffers, chunks
+from .textkernel import U, buffers, chunks
+from .units import UnitCache
 
 MAGIC, BLOCK, NO_ID = b"PFR1", 256, -(1 << 63)
 SEGMENT_IDS = 1 << 20
@@ -162,8 +163,8 @@ def _behind_letters(raw: np.ndarray) -> np.ndarray:
     return out
 
 
-class UnitEncoder:
-    """Ids of texts through a cache of units; kept by a worker process from task to task."""
+class UnitEncoder(UnitCache):
+    """The tokenizers library behind a cache of units; kept by a worker process from task to task."""
 
     _of: dict[str, UnitEncoder] = {}
 
@@ -174,8 +175,7 @@ class UnitEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.model = self.tokenizer.model
-        self.max_units = max_units
-        self._clear()
+        super().__init__(self._units, extra_cuts=_behind_letters, max_units=max_units)
 
     @classmethod
     def get(cls, path: str) -> UnitEncoder:
@@ -183,11 +183,7 @@ class UnitEncoder:
             cls._of[path] = cls(path)
         return cls._of[path]
 
-    def _clear(self) -> None:
-        self.hash, self.first, self.size = np.zeros(0, U), np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
-
-    def _learn(self, hashes: np.ndarray, units: list[bytes]) -> None:
+    def _units(self, units: list[bytes]) -> list:
         lists: list = [None] * len(units)
         other = []
         for k, u in enumerate(units):
@@ -198,43 +194,7 @@ class UnitEncoder:
                 other.append(k)
         for k, e in zip(other, self.tokenizer.encode_batch_fast([units[k].decode("utf-8", "replace") for k in other], add_special_tokens=False) if other else (), strict=True):
             lists[k] = e.ids
-        size = np.array([len(x) for x in lists], np.int64)
-        flat = np.fromiter((i for x in lists for i in x), np.uint32, int(size.sum()))
-        while self.used + len(flat) > len(self.pool):
-            self.pool = np.concatenate([self.pool, np.zeros(len(self.pool), np.uint32)])
-        self.pool[self.used : self.used + len(flat)] = flat
-        first = self.used + np.concatenate([[0], np.cumsum(size)[:-1]])
-        self.used += len(flat)
-        at = np.searchsorted(self.hash, hashes)
-        self.hash, self.first, self.size = (np.insert(x, at, y) for x, y in ((self.hash, hashes), (self.first, first), (self.size, size)))
-
-    def encode(self, raw: np.ndarray, off: np.ndarray, end_id: int | None) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of a chunk of documents in a row, and how many each has."""
-        docs = len(off) - 1
-        w = Words(raw, off, fold=None, glue=True, extra_cuts=_behind_letters)
-        tail = 0 if end_id is None else 1
-        if not len(w.start):
-            return np.full(docs * tail, end_id or 0, np.uint32), np.full(docs, tail, np.int64)
-        u, one, back = np.unique(w.hash, return_index=True, return_inverse=True)
-        if len(self.hash) > self.max_units:
-            self._clear()
-        at = np.minimum(np.searchsorted(self.hash, u), max(len(self.hash) - 1, 0))
-        miss = np.flatnonzero(self.hash[at] != u) if len(self.hash) else np.arange(len(u))
-        if len(miss):
-            data = raw.tobytes()
-            self._learn(u[miss], [data[a:b] for a, b in zip(w.start[one[miss]].tolist(), w.end[one[miss]].tolist(), strict=True)])
-            at = np.searchsorted(self.hash, u)
-        size, first = self.size[at][back], self.first[at][back]
-        run = np.concatenate([[0], np.cumsum(size)])
-        count = run[w.first[1:]] - run[w.first[:-1]]
-        ids = self.pool[np.repeat(first - run[:-1], size) + np.arange(run[-1])]
-        if not tail:
-            return ids, count
-        out = np.full(len(ids) + docs, end_id, np.uint32)
-        keep = np.ones(len(out), bool)
-        keep[np.cumsum(count + 1) - 1] = False
-        out[keep] = ids
-        return out, count + 1
+        return lists
 
 
 def _segments(path: str, end_id: int, segment_ids: int, percentile: float):
