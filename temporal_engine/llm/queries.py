@@ -5,6 +5,7 @@ from __future__ import annotations
 from .cosine import op7_cosine
 from .langid import op10_langid
 from .minhash import op2_minhash
+from .linededup import op3_linededup
 from .mixing import op1_mixing
 from .sentencepiece import op9_sentencepiece
 from .sharding import op4_sharding
@@ -15,6 +16,7 @@ from .toxicity import op6_toxicity
 QUERIES = {
     "op1_mixing": op1_mixing,
     "op2_minhash": op2_minhash,
+    "op3_linededup": op3_linededup,
     "op4_sharding": op4_sharding,
     "op5_telephony": op5_telephony,
     "op6_toxicity": op6_toxicity,

@@ -246,6 +246,20 @@ def score_toxicity(docs: DataFrame, model: ToxicModel, row: str = "doc_id", text
     return docs.select(F.col(row).alias("row"), F.col(text).alias("text")).mapInArrow(_apply(model), f"row {kind}, score double, passages {SPANS_SQL}").withColumnRenamed("row", row)
 
 
+def _clean(model: ToxicModel, level: float, at: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = [s < level for s, _ in _scored(model, batch.column(at))]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
+def keep_clean(docs: DataFrame, model: ToxicModel, level: float = 0.5, text: str = "text") -> DataFrame:
+    """The rows of docs whose text scores below the level, with all their columns."""
+    return docs.mapInArrow(_clean(model, level, docs.columns.index(text)), docs.schema)
+
+
 def remainder(key: str, n: int) -> F.Column:
     """crc32 of the id as text, modulo n; a null id counts as no text."""
     return F.crc32(F.coalesce(F.col(key).cast("string"), F.lit("")).cast("binary")) % n
