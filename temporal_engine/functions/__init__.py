@@ -96,3 +96,14 @@ def seeded_share(seed: int, *columns: str) -> Column:
 
 def overlaps(l_le: Column, l_re: Column, r_le: Column, r_re: Column) -> Column:
     return (l_le < r_re) & (r_le < l_re)
+
+
+def confidence_to_z(level: float) -> float:
+    """The threshold for a two-sided level of confidence: a listed one, else by halving the distribution function."""
+    if level in CONFIDENCE:
+        return CONFIDENCE[level]
+    lo, hi = 0.0, 40.0
+    for _ in range(80):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if math.erf(mid / math.sqrt(2)) < level else (lo, mid)
+    return lo
