@@ -6,9 +6,11 @@ instead of collections ** 2 * 2 * rows.  With 8 and 2: 64 tables from 32 values.
 one collection has no common half key: found with probability (1 - (1 - s ** rows) ** collections) ** 2, 0.9994 at 0.8.
 
 Exact copies of a shingle set are one class from the start.  Candidates are confirmed on full shingle sets made again from
-whole texts.  Within a table bucket, members are first compared with a few leaders; what is left to compare is every pair
-that shares a bucket and is not yet in one component, so a large group of near copies costs a multiple of its size, not its
-square, and yet no candidate pair that could join two components is left out.
+whole texts.  Within a table bucket, members are first compared with one leader, which joins most groups of near copies at a
+cost in proportion to their size.  What is left is every pair that shares a bucket and is not yet in one component: members
+are dealt into blocks, and two blocks are compared by bit maps of their sets (a bit that only one map has is an element that
+only one set has, so the bound on the intersection is safe).  Only pairs that the bound lets through become rows; no candidate
+pair that could join two components is left out.
 
 Defined cases: null text, no words: empty set, linked with nothing.  Null doc_id: linked with nothing, component null, kept.
 A doc_id that occurs in several rows is one node: rows with equal text give equal rows; different texts under one doc_id are
@@ -29,7 +31,8 @@ from .components import connected
 from .shared import Scratch, load
 from .textkernel import U, buffers, document_sets, mix64
 
-SIGNATURE = "doc_id long, n_shingles long, d1 long, d2 long, half array<long>"
+SIGNATURE = "doc_id long, n_shingles long, d1 long, d2 long, half array<long>, bits binary"
+BITS, BLOCK = 1024, 256
 
 
 def _hashers(collections: int, rows: int) -> tuple[np.ndarray, np.ndarray]:
@@ -54,9 +57,10 @@ def _signatures(width: int, collections: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw, off = buffers(batch.column(1))
-            n, digest, halves, wait, size = [], [], [], [], 0
+            n, digest, halves, bits, wait, size = [], [], [], [], [], 0
             for s in document_sets(raw, off, width):
                 n.append(len(s))
+                bits.append(bit_map(s))
                 digest.append(blake2b(s.tobytes(), digest_size=16).digest())
                 wait.append(s)
                 size += len(s)
@@ -67,7 +71,38 @@ def _signatures(width: int, collections: int, rows: int):
             d = np.frombuffer(b"".join(digest), np.int64).reshape(-1, 2)
             flat = pa.array(np.concatenate(halves).view(np.int64) if halves else np.zeros(0, np.int64))
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(h) for h in halves])]), pa.int32()), flat)
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(d[:, 0]), pa.array(d[:, 1]), lists], ["doc_id", "n_shingles", "d1", "d2", "half"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(d[:, 0]), pa.array(d[:, 1]), lists, pa.array(bits, pa.binary())], ["doc_id", "n_shingles", "d1", "d2", "half", "bits"])
+
+    return run
+
+
+def bit_map(s: np.ndarray) -> bytes:
+    held = np.zeros(BITS, bool)
+    held[(s >> U(54)).astype(np.int64) % BITS] = True
+    return np.packbits(held).tobytes()
+
+
+def _possible(percent: int):
+    """Pairs of two blocks' members in different components whose sets may be similar enough by size and bit maps."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in range(batch.num_rows):
+                same = batch.column(0)[r].as_py() == batch.column(1)[r].as_py()
+                sides = []
+                for c in (2, 3):
+                    members = batch.column(c)[r].values
+                    bits = np.unpackbits(np.frombuffer(b"".join(members.field("bits").to_pylist()), np.uint8)).reshape(-1, BITS).astype(np.float32)
+                    sides.append((*(np.asarray(members.field(x)) for x in ("rep", "n", "c")), bits))
+                (ia, na, ca, ba), (ib, nb, cb, bb) = sides
+                both_bits = ba @ bb.T
+                most = np.minimum(na[:, None] - (ba.sum(1)[:, None] - both_bits), nb[None, :] - (bb.sum(1)[None, :] - both_bits))
+                good = (100 * most >= percent * (na[:, None] + nb[None, :] - most)) & (ca[:, None] != cb[None, :])
+                if same:
+                    good &= np.triu(np.ones(good.shape, bool), 1)
+                i, j = np.nonzero(good)
+                if len(i):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ia[i], ib[j])), pa.array(np.maximum(ia[i], ib[j]))], ["a", "b"])
 
     return run
 
@@ -95,15 +130,13 @@ def _sized(percent: int) -> F.Column:
     return 100 * F.least("n", "m") >= percent * F.greatest("n", "m")
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, collections: int = 8, rows: int = 2, star_rounds: int = 3, key: str = "doc_id", text: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, collections: int = 8, rows: int = 2, key: str = "doc_id", text: str = "text") -> DataFrame:
     """docs -> (doc_id, n_shingles, component_id, kept), a row for each row of docs.  percent: similarity, in hundredths."""
     spark = docs.sparkSession
     scratch = Scratch(spark, "minhash")
     texts = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     sig = scratch.table(texts.mapInArrow(_signatures(width, collections, rows), SIGNATURE), "signatures")
-    classes = scratch.table(sig.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("half").alias("half")), "classes")
-    # one doc_id under several classes is one node: joined here
-    same_id = classes.groupBy("rep").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("rep")
+    classes = scratch.table(sig.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("half").alias("half"), F.first("bits").alias("bits")), "classes")
     side = lambda k: F.slice("half", 1 + k * collections, collections)
     keyed = classes.select("rep", "n", F.posexplode(side(0)).alias("i", "x"), side(1).alias("other")).select("rep", "n", "i", "x", F.posexplode("other").alias("j", "y")).select(F.xxhash64("i", "j", "x", "y").alias("k"), "rep", "n")
     shared = keyed.groupBy("k").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high").select("k")
@@ -115,42 +148,28 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, collecti
         left, right = wanted.toDF("a", "ta"), wanted.toDF("b", "tb")
         return pairs.join(left, "a").join(right, "b").select("a", "b", "ta", "tb").mapInArrow(_confirm(width, percent), "a long, b long")
 
-    tried = links = None
-    label = None
-    for turn in range(star_rounds + 1):
-        if label is None:
-            rows_now = buckets.withColumn("c", F.col("rep"))
-        else:
-            rows_now = buckets.join(label, F.col("rep") == F.col("node"), "left").select("k", "rep", "n", F.coalesce("component", "rep").alias("c"))
-        still = rows_now.groupBy("k").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.min(F.struct(F.xxhash64("rep", F.lit(turn)), "rep", "n", "c")).alias("lead")).where("c0 < c1")
-        rows_now = scratch.table(rows_now.join(still.select("k", "lead"), "k"), f"open_{turn}")
-        # pairs that an exhaustive comparison would take, against the rows: small enough, or the last turn, ends with it
-        of = rows_now.groupBy("k", "c").agg(F.count(F.lit(1)).alias("z")).groupBy("k").agg(F.sum("z").alias("s"), F.sum(F.col("z") * F.col("z")).alias("q"))
-        left_over, many = of.agg(F.coalesce(F.sum((F.col("s") * F.col("s") - F.col("q")) / 2), F.lit(0)), F.coalesce(F.sum("s"), F.lit(0))).first()
-        if not many:
-            break
-        last = turn == star_rounds or left_over <= 2 * many
-        if last:
-            x, y = rows_now.select("k", F.col("rep").alias("a"), "n", F.col("c").alias("ca")), rows_now.select("k", F.col("rep").alias("b"), F.col("n").alias("m"), F.col("c").alias("cb"))
-            pairs = x.join(y, "k").where("a < b and ca <> cb")
-        else:
-            pairs = rows_now.where("c <> lead.c").select(F.least("rep", "lead.rep").alias("a"), F.greatest("rep", "lead.rep").alias("b"), "n", F.col("lead.n").alias("m"))
-        pairs = pairs.where(_sized(percent)).select("a", "b").distinct()
-        if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = scratch.table(pairs, f"pairs_{turn}")
-        tried = pairs if tried is None else tried.union(pairs)
-        found = scratch.table(confirmed(pairs).distinct(), f"links_{turn}")
-        links = found if links is None else links.union(found)
-        label = connected(links, scratch, f"label_{turn}")
-        if last:
-            break
-    del same_id
+    # first every member with its bucket's leader
+    lead = buckets.groupBy("k").agg(F.min(F.struct("rep", "n")).alias("lead"))
+    pairs = buckets.join(lead, "k").where("rep <> lead.rep").select(F.col("lead.rep").alias("a"), F.col("rep").alias("b"), "n", F.col("lead.n").alias("m"))
+    tried = scratch.table(pairs.where(_sized(percent)).select("a", "b").distinct(), "leaders")
+    links = scratch.table(confirmed(tried).distinct(), "links")
+    label = connected(links, scratch, "first")
+    # then all pairs of a bucket that are in different components, block by block
+    members = buckets.join(label, F.col("rep") == F.col("node"), "left").select("k", "rep", "n", F.coalesce("component", "rep").alias("c"))
+    still = members.groupBy("k").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count(F.lit(1)).alias("size")).where("c0 < c1").select("k", F.ceil(F.col("size") / BLOCK).alias("blocks"))
+    open_ = members.join(still, "k").join(classes.select("rep", "bits"), "rep")
+    blocks = open_.groupBy("k", "blocks", F.pmod(F.xxhash64("rep"), F.col("blocks")).alias("block")).agg(F.collect_list(F.struct("rep", "n", "c", "bits")).alias("members"))
+    # a block against itself needs no join; against others only in buckets of more than one
+    alone = blocks.select(F.col("block").alias("block_a"), F.col("block").alias("block_b"), F.col("members").alias("in_a"), F.col("members").alias("in_b"))
+    many = blocks.where("blocks > 1").select("k", "block", "members")
+    x, y = many.toDF("k", "block_a", "in_a"), many.toDF("k", "block_b", "in_b")
+    faced = alone.union(x.join(y, "k").where("block_a < block_b").select("block_a", "block_b", "in_a", "in_b"))
+    rest = scratch.table(faced.mapInArrow(_possible(percent), "a long, b long").distinct().join(tried, ["a", "b"], "left_anti"), "rest")
+    more = scratch.table(confirmed(rest).distinct(), "more_links")
+    # the first components stand for their links
+    label = connected(more.union(label.select(F.col("node").alias("a"), F.col("component").alias("b"))), scratch, "second")
     out = sig.join(classes.select(F.col("d1").alias("e1"), F.col("d2").alias("e2"), "rep"), (F.col("d1") == F.col("e1")) & (F.col("d2") == F.col("e2")) & (F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), "left")
-    if label is not None:
-        out = out.join(label, F.col("rep") == F.col("node"), "left")
-    else:
-        out = out.withColumn("component", F.lit(None).cast("long"))
+    out = out.join(label, F.col("rep") == F.col("node"), "left")
     component = F.coalesce("component", "rep", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
