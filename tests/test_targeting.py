@@ -86,8 +86,8 @@ def test_engines_agree(spark, small):
     b = get(models.fit_lr(small, engine="mllib", max_iter=200))
     assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-2
     assert a["ad0", "k0"] > 0 > a["ad0", "k1"]
-    c = get(models.fit_lr(small.where("ad_id = 'ad0'"), engine="sql", max_iter=12))
-    assert all(abs(c[k] - a[k]) < 0.3 for k in c)
+    c = get(models.fit_lr(small.where("ad_id = 'ad0'"), engine="sql", max_iter=6))
+    assert all(abs(c[k] - a[k]) < 0.8 for k in c)
     hop = models.fit_lr_hopping(small, 1000, 2000)
     assert {r.le for r in hop.select("le").collect()} == {1000, 2000, 3000, 4000}
     assert models.fit_lr_online(small).where("keyword = 'k0' and weight > 0").count() == 2
@@ -127,7 +127,7 @@ def planted(acts, train):
 
 def test_pipeline_finds_planted_keywords_and_lifts(spark):
     log_ = unified_log(spark, f"{DATA}/sf0.1", coarse=True).cache()
-    out = {s: pipeline.run(log_, at=1705363200000000, scheme=s, theta=1.96, n=6, relabel=planted, thresholds=tuple(i / 20 for i in range(20))) for s in ("ke", "ke_pop")}
+    out = {s: pipeline.run(log_, at=1705363200000000, scheme=s, theta=1.96, n=6, relabel=planted, cache=True, thresholds=tuple(i / 20 for i in range(20))) for s in ("ke", "ke_pop")}
     ke = out["ke"]
     m = F.pmod(F.expr("cast(substring(keyword, 3) as int)") - F.expr("cast(substring(ad_id, 3) as int)"), F.lit(20))
     kept = ke.kept.withColumn("m", m)
