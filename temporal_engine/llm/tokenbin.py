@@ -20,7 +20,7 @@ Layout of a segment, all little-endian, in this order:
   blocks:  uint32 minimum, uint8 width, uint8 spare, uint16 exceptions; packed words (uint64); uint16 places; uint32 high bits
 
 Defined cases: null text counts as empty and gives the end id alone; null doc_id sorts first; repeated rows are documents of
-their own (rows that agree in doc_id follow one another by their text's hash); an empty table gives an empty result.
+their own (rows that agree in doc_id follow one another by a checksum of their ids); an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -197,12 +197,33 @@ class UnitEncoder(UnitCache):
         return lists
 
 
-def _segments(path: str, end_id: int, segment_ids: int, percentile: float):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+def _encoded(path: str, end_id: int, bounds: np.ndarray):
+    """Each document's part (by the bounds of doc_id), a tie breaker, and its ids in the smallest width that holds the vocabulary."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = UnitEncoder.get(path)
-        part, no = TaskContext.get().partitionId(), 0
+        width = "<u2" if max(encoder.tokenizer.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
+        for batch in batches:
+            raw, off = buffers(batch.column(1))
+            doc_ids = np.asarray(batch.column(0).cast(pa.int64()).fill_null(NO_ID))
+            parts = np.searchsorted(bounds, doc_ids, "right")
+            for i, j in chunks(off, 1 << 20):
+                p = off[i : j + 1]
+                ids, n = encoder.encode(raw[p[0] : p[-1]], p - p[0], end_id)
+                data = ids.astype(width).tobytes()
+                ends = np.concatenate([[0], np.cumsum(n)]) * np.dtype(width).itemsize
+                each = pa.Array.from_buffers(pa.binary(), j - i, [None, pa.py_buffer(ends.astype(np.int32).tobytes()), pa.py_buffer(data)])
+                tie = [zlib.crc32(x) for x in (memoryview(data)[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True))]
+                yield pa.RecordBatch.from_arrays([pa.array(parts[i:j], pa.int32()), pa.array(doc_ids[i:j]), pa.array(tie, pa.int64()), pa.array(n), each], ["part", "doc_id", "tie", "n", "ids"])
+
+    return run
+
+
+def _segments(segment_ids: int, percentile: float):
+    """Rows sorted by part and doc_id -> segments of about segment_ids ids; none holds two parts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, no = None, 0
         ids, lengths, keys, held = [], [], [], 0
 
         def close() -> pa.RecordBatch:
@@ -210,19 +231,26 @@ def _segments(path: str, end_id: int, segment_ids: int, percentile: float):
             return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([no], pa.int32()), pa.array([held], pa.int64()), pa.array([sum(map(len, keys))], pa.int64()), pa.array([data], pa.binary())], ["part", "no", "n_ids", "n_docs", "data"])
 
         for batch in batches:
-            raw, off = buffers(batch.column(1))
-            doc_ids = np.asarray(batch.column(0).cast(pa.int64()).fill_null(NO_ID))
-            for i, j in chunks(off, 1 << 21):
-                p = off[i : j + 1]
-                x, n = encoder.encode(raw[p[0] : p[-1]], p - p[0], end_id)
+            parts, doc_ids, n = (np.asarray(batch.column(c)) for c in ("part", "doc_id", "n"))
+            raw, off = buffers(batch.column("ids"))
+            edges = np.flatnonzero(np.diff(parts)) + 1
+            steps = np.unique(np.concatenate([[0, len(parts)], edges, *[np.searchsorted(off, np.arange(0, off[-1], 1 << 20))]]))
+            for i, j in zip(steps[:-1].tolist(), steps[1:].tolist(), strict=True):
+                if part is not None and parts[i] != part:
+                    if held:
+                        yield close()
+                    ids, lengths, keys, held, no = [], [], [], 0, 0
+                part = int(parts[i])
+                size = int((off[j] - off[i]) // max(n[i:j].sum(), 1)) or 4
+                x = raw[off[i] : off[j]].copy().view("<u2" if size == 2 else "<u4").astype(np.uint32)
                 ids.append(x)
-                lengths.append(n)
+                lengths.append(n[i:j])
                 keys.append(doc_ids[i:j])
                 held += len(x)
                 if held >= segment_ids:
                     yield close()
                     ids, lengths, keys, held, no = [], [], [], 0, no + 1
-        if keys:
+        if held:
             yield close()
 
     return run
@@ -245,9 +273,11 @@ def write_token_table(docs: DataFrame, path: str, tokenizer: str, end_id: int =
     tokenizer: path of a tokenizers file that every executor sees.
     """
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]
-    ranged = rows.repartitionByRange(partitions, *order) if partitions else rows.repartitionByRange(*order)
-    table = ranged.sortWithinPartitions(*order).mapInArrow(_segments(tokenizer, end_id, segment_ids, percentile), "part int, no int, n_ids long, n_docs long, data binary")
+    n = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    # bounds of the parts from doc_id alone; texts are read once, and their ids, not the texts, are shuffled
+    cuts = rows.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 10000)).first()[0] if n > 1 else None
+    encoded = rows.mapInArrow(_encoded(tokenizer, end_id, np.unique(np.array(cuts or [], np.int64))), "part int, doc_id long, tie long, n long, ids binary")
+    table = encoded.repartition(n, "part").sortWithinPartitions("part", "doc_id", "tie").mapInArrow(_segments(segment_ids, percentile), "part int, no int, n_ids long, n_docs long, data binary")
     table.write.mode("overwrite").option("compression", "none").option("parquet.enable.dictionary", "false").parquet(path)
 
 
