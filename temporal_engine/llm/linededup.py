@@ -2,8 +2,8 @@
 
 A line's tokens are its distinct lower-cased words.  Lines with equal token sets are one class.  A class's tokens are ordered
 by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed.  Classes that meet in a
-prefix token are candidates if their sizes and the places of that token leave room for the similarity (a pair fails the place
-filter for certain only at its first common token, where it is right to drop it).  Candidates are decided by the Jaccard
+prefix token are candidates if their sizes, the places of that token, and maps of 64 bits of their sets leave room for the similarity (a pair
+fails the place filter for certain only at its first common token, where it is right to drop it).  Candidates are decided by the Jaccard
 similarity of the full token sets, made again from the texts.  A line goes if an earlier line, in the order of doc_id, text
 and line number, has a similarity of at least the threshold; the first of each class stays unless an earlier class is near.
 
@@ -38,6 +38,11 @@ def _lines(docs: DataFrame, key: str, text: str) -> DataFrame:
     return parts.select("did", "th", "no", F.transform(line_tokens("line"), lambda w: F.xxhash64(w)).alias("h")).where(F.size("h") > 0)
 
 
+def bit_map(h: str) -> F.Column:
+    """64 bits of a token set."""
+    return F.aggregate(h, F.lit(0).cast("long"), lambda s, t: s.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftrightunsigned(t, 20), F.lit(64)).cast("int"))))
+
+
 def _bucket(h) -> F.Column:
     return F.pmod(h, F.lit(BUCKETS))
 
@@ -79,12 +84,14 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     level = lambda t: F.ascii(F.substring(levels, _bucket(t).cast("int") + 1, F.lit(1)).cast("string")).cast("long")
     ranked = F.sort_array(F.transform("h", lambda t: F.shiftleft(level(t), 54).bitwiseOR(F.shiftrightunsigned(t, 10))))
     prefix = F.expr(f"slice(r, 1, n - cast(({percent} * n + 99) div 100 as int) + 1)")
-    index = lines.select(n, F.xxhash64(F.sort_array("h")).alias("c"), ranked.alias("r")).select("c", "n", F.posexplode(prefix).alias("at", "t"))
-    index = index.repartition("t").groupBy("t", "c", "n").agg(F.min("at").alias("at"))
-    x, y = index.toDF("t", "c", "n", "i"), index.toDF("t", "d", "m", "j")
+    index = lines.select(n, F.xxhash64(F.sort_array("h")).alias("c"), bit_map("h").alias("b"), ranked.alias("r")).select("c", "n", "b", F.posexplode(prefix).alias("at", "t"))
+    index = index.repartition("t").groupBy("t", "c", "n").agg(F.min("at").alias("at"), F.min("b").alias("b"))
+    x, y = index.toDF("t", "c", "n", "i", "b"), index.toDF("t", "d", "m", "j", "e")
     # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
     need = f"({percent} * (n + m) + {99 + percent}) div {100 + percent}"
     room = f"least(n - i, m - j) >= {need} and {percent} * greatest(n, m) <= 100 * least(n, m)"
+    # a bit that only one map has is a token that only one set has
+    room += f" and least(n - bit_count(b & ~e), m - bit_count(e & ~b)) >= {need}"
     pairs = scratch.table(x.join(y, "t").where("(n < m or (n = m and c < d))").where(room).select("c", "n", "d", "m").distinct(), "pairs")
     ends = pairs.select("c", "n").union(pairs.select("d", "m")).distinct()
     wanted = scratch.table(classes.join(ends, ["c", "n"]).select("c", "n", "first.did", "first.th", "first.no"), "wanted")
