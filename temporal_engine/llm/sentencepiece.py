@@ -341,7 +341,7 @@ def _encode(path: str, kind: int | None):
             at = batch.num_columns - 1
             raw, off = buffers(batch.column(at))
             null = np.asarray(batch.column(at).is_null())
-            for i, j in chunks(off, 1 << 21):
+            for i, j in chunks(off, 1 << 20):
                 p = off[i : j + 1]
                 ids, n = model.encode(raw[p[0] : p[-1]], p - p[0])
                 yield pa.RecordBatch.from_arrays([*[c.slice(i, j - i) for c in batch.columns[:at]], _lists(ids, n, null[i:j])], [*batch.schema.names[:at], "ids"])
@@ -354,10 +354,12 @@ def _decode(path: str, kind: int | None):
         model = PieceModel.get(path, kind)
         for batch in batches:
             at = batch.num_columns - 1
-            column = batch.column(at)
-            counts = np.asarray(column.value_lengths().fill_null(0)).astype(np.int64)
-            texts = model.decode(np.asarray(column.flatten()).astype(np.int64), counts)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:at], column, pa.array(texts, pa.string(), mask=np.asarray(column.is_null()))], [*batch.schema.names[:at], "ids", "decoded"])
+            whole = batch.column(at)
+            ends = np.concatenate([[0], np.cumsum(np.asarray(whole.value_lengths().fill_null(0)).astype(np.int64))])
+            for i, j in chunks(ends, 1 << 18):  # by ids: gathering the bytes takes many times their size
+                column = whole.slice(i, j - i)
+                texts = model.decode(np.asarray(column.flatten()).astype(np.int64), np.diff(ends[i : j + 1]))
+                yield pa.RecordBatch.from_arrays([*[c.slice(i, j - i) for c in batch.columns[:at]], column, pa.array(texts, pa.string(), mask=np.asarray(column.is_null()))], [*batch.schema.names[:at], "ids", "decoded"])
 
     return run
 
@@ -384,7 +386,8 @@ def decode_pieces(encoded: DataFrame, model: str, keep: list[str] | None = None,
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         ids = batch.column(2)
-        values, off = np.ascontiguousarray(np.asarray(ids.values)).astype("<u4"), np.asarray(ids.offsets)
+        ends = np.concatenate([[0], np.cumsum(np.asarray(ids.value_lengths().fill_null(0)).astype(np.int64))])
+        values, off = np.ascontiguousarray(np.asarray(ids.flatten())).astype("<u4"), ends
         crc = [zlib.crc32(values[a:b]) for a, b in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)]
         text = [None if t is None else zlib.crc32(t.encode()) for t in batch.column(3).to_pylist()]
         yield pa.RecordBatch.from_arrays([batch.column(0), ids.value_lengths().cast(pa.int64()), pa.array(crc, pa.int64(), mask=np.asarray(ids.is_null())), pa.array(text, pa.int64()), batch.column(1)], ["doc_id", "n_tokens", "ids_crc32", "decoded_crc32", "text_crc32"])
@@ -395,6 +398,6 @@ def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     path = _tokenizer_assets.path("piece_bpe_32k.model")
     docs = load(spark, sf_dir, "documents").select("doc_id", F.crc32(F.col("text").cast("binary")).cast("long").alias("text_crc32"), "text")
-    both = decode_pieces(encode_pieces(docs, path), path)
-    out = both.mapInArrow(_digests, "doc_id long, n_tokens long, ids_crc32 long, decoded_crc32 long, text_crc32 long")
+    # decoding and digests in one worker: ids and texts need not go through the JVM between them
+    out = encode_pieces(docs, path).mapInArrow(lambda batches: _digests(_decode(path, None)(batches)), "doc_id long, n_tokens long, ids_crc32 long, decoded_crc32 long, text_crc32 long")
     return out.select("doc_id", "n_tokens", "ids_crc32", "decoded_crc32", F.expr("decoded_crc32 <=> text_crc32").alias("round_trip"))
