@@ -7,7 +7,7 @@ fails the place filter for certain only at its first common token, where it is r
 similarity of the full token sets, made again from the texts.  A line goes if an earlier line, in the order of doc_id, text
 and line number, has a similarity of at least the threshold; the first of each class stays unless an earlier class is near.
 
-Rarity is counted over all lines in 65,536 hash buckets, a table of fixed size; any order of tokens gives right results, rarer
+Rarity is counted over all texts in a million hash buckets, a table of fixed size; any order of tokens gives right results, rarer
 ones first give few candidates.  Where a table must be cut down to documents that take part in a candidate pair, a bit map of
 fixed size drops most of the others before the shuffle, and a join decides.
 
@@ -24,18 +24,20 @@ from pyspark.sql import functions as F
 
 from .shared import Scratch, free_name, load
 
-BUCKETS, SIEVE_WORDS = 1 << 16, 1 << 14
+BUCKETS, SIEVE_WORDS = 1 << 20, 1 << 14
 LAST = (1 << 63) - 1
 
 
-def line_tokens(line: str) -> F.Column:
-    return F.array_distinct(F.filter(F.split(F.lower(F.col(line)), r"[\x09-\x0D\x20]+"), lambda w: w != ""))
+def _hashes(text: F.Column) -> F.Column:
+    """Hashes of the distinct lower-cased words; hashed before they are made distinct, as whole numbers are cheaper to compare."""
+    words = F.split(F.lower(text), r"[\x09-\x0D\x20]+")
+    return F.array_remove(F.array_distinct(F.transform(words, lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
 
 
 def _lines(docs: DataFrame, key: str, text: str) -> DataFrame:
     """did, th (which document), no (which line), h (hashes of its distinct tokens)."""
     parts = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(text).alias("th"), F.posexplode(F.split(F.col(text), "\n")).alias("no", "line"))
-    return parts.select("did", "th", "no", F.transform(line_tokens("line"), lambda w: F.xxhash64(w)).alias("h")).where(F.size("h") > 0)
+    return parts.select("did", "th", "no", _hashes(F.col("line")).alias("h")).where(F.size("h") > 0)
 
 
 def bit_map(h: str) -> F.Column:
@@ -47,11 +49,12 @@ def _bucket(h) -> F.Column:
     return F.pmod(h, F.lit(BUCKETS))
 
 
-def _rarity(lines: DataFrame) -> bytes:
-    """For each bucket one byte: 32 and twice the logarithm of its number of tokens.  A table of fixed size, whatever the input."""
-    counts = lines.select(F.explode("h").alias("t")).groupBy(_bucket(F.col("t")).cast("int").alias("b")).agg(F.count(F.lit(1)).alias("c"))
+def _rarity(docs: DataFrame, text: str) -> bytes:
+    """For each bucket one byte: 32 and twice the logarithm of its number of words.  A table of fixed size, whatever the input."""
+    words = docs.select(F.explode(F.split(F.lower(F.col(text)), r"[\x09-\x0D\x20]+")).alias("w"))
+    counts = words.groupBy(_bucket(F.xxhash64("w")).cast("int").alias("b")).agg(F.count(F.lit(1)).alias("c"))
     levels = bytearray([32]) * BUCKETS
-    for b, level in counts.select("b", F.floor(2 * F.log2(F.col("c") + 1)).cast("int")).collect():
+    for b, level in counts.select("b", F.floor(2 * F.log2(F.col("c") + 1)).cast("int")).toLocalIterator():
         levels[b] = 32 + level
     return bytes(levels)
 
@@ -75,16 +78,17 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     spark = docs.sparkSession
     scratch = Scratch(spark, "lines")
     lines = _lines(docs, key, text)
-    levels = F.lit(_rarity(lines))
-    # which class each line is of: its size and a hash of its token set
+    levels = F.lit(_rarity(docs, text))
     n = F.size("h").alias("n")
-    keyed = scratch.table(lines.select("did", "th", "no", n, F.xxhash64(F.sort_array("h")).alias("c")), "keyed")
-    classes = scratch.table(keyed.groupBy("c", "n").agg(F.min(F.struct("did", "th", "no")).alias("first")), "classes")
     # order: rarity level above 54 bits of the token's hash
     level = lambda t: F.ascii(F.substring(levels, _bucket(t).cast("int") + 1, F.lit(1)).cast("string")).cast("long")
     ranked = F.sort_array(F.transform("h", lambda t: F.shiftleft(level(t), 54).bitwiseOR(F.shiftrightunsigned(t, 10))))
-    prefix = F.expr(f"slice(r, 1, n - cast(({percent} * n + 99) div 100 as int) + 1)")
-    index = lines.select(n, F.xxhash64(F.sort_array("h")).alias("c"), bit_map("h").alias("b"), ranked.alias("r")).select("c", "n", "b", F.posexplode(prefix).alias("at", "t"))
+    # of each line: which class it is of (size and a hash of its token set), its bit map and its prefix; texts are cut into words once
+    table = lines.select("did", "th", "no", n, F.xxhash64(F.sort_array("h")).alias("c"), bit_map("h").alias("b"), ranked.alias("r"))
+    table = scratch.table(table.select("did", "th", "no", "n", "c", "b", F.expr(f"slice(r, 1, n - cast(({percent} * n + 99) div 100 as int) + 1)").alias("prefix")), "lines")
+    keyed = table.select("did", "th", "no", "n", "c")
+    classes = scratch.table(keyed.groupBy("c", "n").agg(F.min(F.struct("did", "th", "no")).alias("first")), "classes")
+    index = table.select("c", "n", "b", F.posexplode("prefix").alias("at", "t"))
     index = index.repartition("t").groupBy("t", "c", "n").agg(F.min("at").alias("at"), F.min("b").alias("b"))
     x, y = index.toDF("t", "c", "n", "i", "b"), index.toDF("t", "d", "m", "j", "e")
     # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
@@ -101,7 +105,7 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     lines_of = wanted.groupBy("did", "th").agg(F.collect_list(F.struct("no", "c", "n")).alias("w"))
     sets = own.join(lines_of, ["did", "th"]).select(F.split("text", "\n").alias("all"), F.explode("w").alias("w"))
     sets = sets.select(F.col("w.c").alias("c"), F.col("w.n").alias("n"), F.element_at("all", F.col("w.no") + 1).alias("line"))
-    sets = scratch.table(sets.select("c", "n", F.transform(line_tokens("line"), lambda w: F.xxhash64(w)).alias("h")).dropDuplicates(["c", "n"]), "sets")
+    sets = scratch.table(sets.select("c", "n", _hashes(F.col("line")).alias("h")).dropDuplicates(["c", "n"]), "sets")
     both = pairs.join(sets.toDF("c", "n", "hc"), ["c", "n"]).join(sets.toDF("d", "m", "hd"), ["d", "m"])
     both = both.withColumn("common", F.size(F.array_intersect("hc", "hd"))).where(f"100 * common >= {percent} * (n + m - common)").select("c", "n", "d", "m")
     firsts = lambda c, s, f: wanted.select(F.col("c").alias(c), F.col("n").alias(s), F.struct("did", "th", "no").alias(f))
