@@ -9,6 +9,7 @@ folder: writing goes through Spark's commit protocol, so lost or repeated tasks
 Encoding goes through the tokenizers library for each distinct unit of a task's texts, not for each occurrence: units are cut
 where the tokenizer's own pre-splitting always cuts (before white space behind a character that is none, and behind an ASCII
 letter where no letter or digit follows), so a text's ids are its units' ids in a row.  Units are told apart by a 64-bit hash.
+Unless ``literal``, a text that holds one of the file's added tokens goes through the library whole, which takes them out first.
 
 Layout of a segment, all little-endian, in this order:
   4 bytes  "PFR1"
@@ -166,22 +167,51 @@ def _behind_letters(raw: np.ndarray) -> np.ndarray:
 class UnitEncoder(UnitCache):
     """The tokenizers library behind a cache of units; kept by a worker process from task to task."""
 
-    _of: dict[str, UnitEncoder] = {}
+    _of: dict[tuple[str, bool], UnitEncoder] = {}
 
-    def __init__(self, path: str, max_units: int = 1 << 20):
+    def __init__(self, path: str, max_units: int = 1 << 20, literal: bool = True):
+        """literal: special tokens in a text are text; else they get their own ids, as in the library's call without settings."""
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.tokenizer.encode_special_tokens = literal
+        added = self.tokenizer.get_added_tokens_decoder().values()
+        self.whole = [t.content.encode() for t in added if not (literal and t.special)]
         self.model = self.tokenizer.model
         super().__init__(self._units, extra_cuts=_behind_letters, max_units=max_units)
 
     @classmethod
-    def get(cls, path: str) -> UnitEncoder:
-        if path not in cls._of:
-            cls._of[path] = cls(path)
-        return cls._of[path]
+    def get(cls, path: str, literal: bool = True) -> UnitEncoder:
+        if (path, literal) not in cls._of:
+            cls._of[path, literal] = cls(path, literal=literal)
+        return cls._of[path, literal]
+
+    def _holders(self, data: bytes, off: np.ndarray) -> list[int]:
+        """Documents that hold an added token whole; one that a document's end cuts is none."""
+        found: set[int] = set()
+        for token in self.whole:
+            at = data.find(token)
+            while at >= 0:
+                k = int(np.searchsorted(off, at, "right")) - 1
+                if at + len(token) <= off[k + 1]:
+                    found.add(k)
+                    at = data.find(token, int(off[k + 1]))
+                else:
+                    at = data.find(token, at + 1)
+        return sorted(found)
+
+    def encode(self, raw: np.ndarray, off: np.ndarray, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        ids, n = super().encode(raw, off, end_id)
+        data = raw.tobytes() if self.whole else b""
+        held = self._holders(data, off)
+        if not held:
+            return ids, n
+        tail, ends, parts, at = [] if end_id is None else [end_id], np.cumsum(n), [], 0
+        for k, e in zip(held, self.tokenizer.encode_batch_fast([data[off[k] : off[k + 1]].decode("utf-8", "replace") for k in held], add_special_tokens=False), strict=True):
+            parts += [ids[at : ends[k] - n[k]], np.array([*e.ids, *tail], np.uint32)]
+            at, n[k] = ends[k], len(e.ids) + len(tail)
+        return np.concatenate([*parts, ids[at:]]), n
 
     def _units(self, units: list[bytes]) -> list:
         lists: list = [None] * len(units)
@@ -197,11 +227,11 @@ class UnitEncoder(UnitCache):
         return lists
 
 
-def _encoded(path: str, end_id: int, bounds: np.ndarray):
+def _encoded(path: str, end_id: int, bounds: np.ndarray, literal: bool = True):
     """Each document's part (by the bounds of doc_id), a tie breaker, and its ids in the smallest width that holds the vocabulary."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = UnitEncoder.get(path)
+        encoder = UnitEncoder.get(path, literal)
         width = "<u2" if max(encoder.tokenizer.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
         for batch in batches:
             raw, off = buffers(batch.column(1))
@@ -267,16 +297,16 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([key, pa.array(first + starts), pa.array(s.lengths.astype(np.int64)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
-def write_token_table(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID, segment_ids: int = SEGMENT_IDS, percentile: float = 90.0, partitions: int | None = None, key: str = "doc_id", text: str = "text") -> None:
+def write_token_table(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID, segment_ids: int = SEGMENT_IDS, percentile: float = 90.0, partitions: int | None = None, key: str = "doc_id", text: str = "text", literal: bool = True) -> None:
     """docs -> a Parquet table of segments at path: (part, no) in order hold the documents in ascending order of the key.
 
-    tokenizer: path of a tokenizers file that every executor sees.
+    tokenizer: path of a tokenizers file that every executor sees; literal: special tokens in a text are text.
     """
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     n = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     # bounds of the parts from doc_id alone; texts are read once, and their ids, not the texts, are shuffled
     cuts = rows.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 10000)).first()[0] if n > 1 else None
-    encoded = rows.mapInArrow(_encoded(tokenizer, end_id, np.unique(np.array(cuts or [], np.int64))), "part int, doc_id long, tie long, n long, ids binary")
+    encoded = rows.mapInArrow(_encoded(tokenizer, end_id, np.unique(np.array(cuts or [], np.int64)), literal), "part int, doc_id long, tie long, n long, ids binary")
     table = encoded.repartition(n, "part").sortWithinPartitions("part", "doc_id", "tie").mapInArrow(_segments(segment_ids, percentile), "part int, no int, n_ids long, n_docs long, data binary")
     table.write.mode("overwrite").option("compression", "none").option("parquet.enable.dictionary", "false").parquet(path)
 
@@ -298,5 +328,5 @@ def op8_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     from temporal_engine import _tokenizer_assets
 
     path = f"{Scratch(spark, 'tokens').root}/segments"
-    write_token_table(load(spark, sf_dir, "documents"), path, _tokenizer_assets.path("byte_bpe_50k.json"))
+    write_token_table(load(spark, sf_dir, "documents"), path, _tokenizer_assets.path("byte_bpe_50k.json"), literal=False)
     return read_token_table(spark, path)
