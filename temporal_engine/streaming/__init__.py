@@ -82,8 +82,8 @@ def unified_stream(spark: SparkSession, folder: str, schema, files: int = 1) ->
 
 
 def with_model(stream: DataFrame, model: DataFrame, ad: str = "ad_id") -> DataFrame:
-    """A stream meets the model table as it is at each trigger."""
-    return stream.join(F.broadcast(model.limit(1_000_000)), [ad, "keyword"])
+    """A stream meets the whole model table as it is at each trigger; broadcast or not by Spark's size check."""
+    return stream.join(model, [ad, "keyword"])
 
 
 def retrain_each(stream: DataFrame, fit: Callable[[DataFrame, int], None], checkpoint: str):
