@@ -105,23 +105,27 @@ def fit_lr(train: DataFrame, l2: float = 1.0, max_iter: int = 50, engine: str =
 
 
 def _fit_mllib(train: DataFrame, l2: float, max_iter: int, keys: list[str]) -> DataFrame:
+    from itertools import groupby
+
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.linalg import SparseVector, VectorUDT
     from pyspark.sql.types import IntegerType, StructField, StructType
 
     spark, out = train.sparkSession, []
-    # a run for each ad: for a handful of ads, as a check of the other engines
-    for group in train.select(*keys).distinct().limit(1000).collect():
-        own = train
-        for k in keys:
-            own = own.where(F.col(k) == group[k])
-        words = [r.keyword for r in own.where("keyword is not null").select("keyword").distinct().orderBy("keyword").collect()]
+    # a run for each model: slow for many, but for all of them; examples are read once and one model's are held at a time
+    examples = train.groupBy(*keys, "event_id", "y").agg(F.collect_list(F.struct("keyword", "weight")).alias("e")).orderBy(*keys)
+    for group, own in groupby(examples.toLocalIterator(), key=lambda r: tuple(r[k] for k in keys)):
+        rows = list(own)
+        words = sorted({e.keyword for r in rows for e in r.e if e.keyword is not None})
+        if not words:  # the library takes no rows without a feature; the intercept alone has a closed form
+            hits = sum(int(r.y) for r in rows)
+            out.append((*group, BIAS, float(np.log(hits / (len(rows) - hits))) if 0 < hits < len(rows) else float("inf" if hits else "-inf")))
+            continue
         at = {k: i for i, k in enumerate(words)}
-        rows = own.groupBy("event_id", "y").agg(F.collect_list(F.struct("keyword", "weight")).alias("e")).collect()
         data = [(int(r.y), SparseVector(len(words), sorted((at[e.keyword], float(e.weight)) for e in r.e if e.keyword is not None))) for r in rows]
         df = spark.createDataFrame(data, StructType([StructField("label", IntegerType()), StructField("features", VectorUDT())]))
         m = LogisticRegression(regParam=l2 / max(len(data), 1), maxIter=max_iter, tol=1e-9, standardization=False).fit(df)
-        out += [(*[group[k] for k in keys], k, float(v)) for k, v in zip(words, m.coefficients, strict=True)] + [(*[group[k] for k in keys], BIAS, float(m.intercept))]
+        out += [(*group, k, float(v)) for k, v in zip(words, m.coefficients, strict=True)] + [(*group, BIAS, float(m.intercept))]
     kinds = ", ".join(f"`{k}` {train.schema[k].dataType.simpleString()}" for k in keys)
     return spark.createDataFrame(out, f"{kinds}, keyword string, weight double")
 
@@ -191,10 +195,13 @@ def calibrate(predicted: DataFrame, validation: DataFrame, k: int = 50) -> DataF
 
 def score(profiles: DataFrame, model: DataFrame, validation: DataFrame | None = None, top: int = 3, k: int = 50) -> DataFrame:
     """profiles(profile_id, time, keyword, weight) -> the top ads of each profile by (calibrated) rate."""
-    ads = model.select("ad_id").distinct()
-    # as many rows as profiles times ads: the ads are the handful of campaigns scored
-    each = profiles.join(F.broadcast(ads.limit(10000))).select(F.col("profile_id").alias("event_id"), "time", "ad_id", F.lit(None).cast("int").alias("y"), "keyword", "weight")
-    p = predict(each, model)
+    m = model.withColumnsRenamed({"keyword": "m_kw", "weight": "m_w"})
+    live = (F.col("le") <= F.col("time")) & (F.col("time") < F.col("re")) if "le" in model.columns else F.lit(True)
+    each = profiles.select(F.col("profile_id").alias("event_id"), "time", "keyword", "weight")
+    # every ad is a candidate by its intercept; keywords only meet the ads that have a weight for them
+    bias = each.select("event_id", "time").distinct().join(m.where(F.col("m_kw") == BIAS), live).select("event_id", "ad_id", F.col("m_w").alias("b"))
+    dots = each.join(m, live & (F.col("keyword") == F.col("m_kw"))).groupBy("event_id", "ad_id").agg(F.sum(F.col("weight") * F.col("m_w")).alias("s"))
+    p = bias.join(dots, ["event_id", "ad_id"], "left").select("event_id", "ad_id", F.lit(None).cast("int").alias("y"), sigmoid(F.col("b") + F.coalesce("s", F.lit(0.0))).alias("prediction"))
     p = calibrate(p, validation, k) if validation is not None else p.withColumn("ctr", F.col("prediction"))
     w = Window.partitionBy("event_id").orderBy(F.desc("ctr"), F.desc("prediction"), "ad_id")
     return p.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= top).select(F.col("event_id").alias("profile_id"), "ad_id", "prediction", "ctr", "rank")
