@@ -104,14 +104,14 @@ def backtest(query: DataFrame, name: str, checkpoint: str, mode: str = "append")
     return query.sparkSession.table(name)
 
 
-def write_chunks(events: DataFrame, folder: str, days: int = 30, shuffle_within: int | None = None) -> int:
+def write_chunks(events: DataFrame, folder: str, shuffle_within: int | None = None) -> int:
     """The log as a feed: files in the order of time (a file for each day that has events), or out of order within a bound."""
     t = F.unix_micros(F.col("ts").cast("timestamp"))
     at = t if not shuffle_within else t + F.pmod(F.xxhash64("event_id"), F.lit(shuffle_within))
     Path(folder).mkdir(parents=True, exist_ok=True)
     dealt = events.withColumn("__day", F.floor(at / 86_400_000_000))
     n = 0
-    for (day,) in dealt.select("__day").distinct().orderBy("__day").limit(days * 2).collect():
+    for (day,) in dealt.select("__day").distinct().orderBy("__day").collect():
         part = dealt.where(F.col("__day") == day).drop("__day")
         part.coalesce(1).write.mode("append").parquet(folder)
         n += 1

@@ -16,6 +16,12 @@ def test_stream_meets_the_whole_model(spark, tmp_path):
     assert got.count() == n // 50 and got.agg(F.sum("weight")).first()[0] == sum(range(0, n, 50))
 
 
+def test_chunks_hold_every_day(spark, tmp_path):
+    events = spark.range(65).select(F.col("id").alias("event_id"), F.timestamp_seconds(F.col("id") * 86_400 + 7).cast("timestamp_ntz").alias("ts"))
+    assert streaming.write_chunks(events, str(tmp_path / "feed")) == 65
+    assert sorted(r.event_id for r in spark.read.parquet(str(tmp_path / "feed")).collect()) == list(range(65))
+
+
 def test_score_ranks_every_ad(spark):
     n = 10_200
     ads = spark.range(n).select(F.concat(F.lit("ad"), "id").alias("ad_id"), "id")
