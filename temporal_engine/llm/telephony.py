@@ -6,7 +6,8 @@ blocks of a file are decoded together: one numpy step a sample, over all blocks.
 windowed sinc and stored as 16-bit PCM.
 
 The query stores each text's bytes as mu-law samples (8 bits each, so nothing is lost), writes the media table to the shared
-folder, reads it back and computes its columns from the bytes read.
+folder, reads it back and computes its columns from the bytes read.  It also stores the resampled audio as a column of PCM files
+there, and takes the numbers of the resampled audio from the files read back.
 
 Defined cases: null text counts as empty; a payload is never empty (empty texts become 64 zero bytes); null or damaged media
 decodes to null; repeated rows are separate; an empty table gives an empty result.
@@ -196,32 +197,51 @@ def text_media(docs: DataFrame, row: str = "doc_id", text: str = "text", kind: i
     return docs.select(F.col(row).alias("row"), F.col(text).alias("text")).mapInArrow(_to_media(kind), f"row {t}, n_bytes long, media binary").withColumnRenamed("row", row)
 
 
-def _to_pcm(rate: int):
+def _to_pcm(rate: int, limit: int = 1 << 25):
+    """row, media and columns passed on -> row, columns passed on, pcm; in batches of about limit bytes of PCM."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for x in batch.column(1):
+            kept = [0, *range(2, batch.num_columns)]
+            names = [batch.schema.names[c] for c in kept]
+            out, size, first = [], 0, 0
+            for k, x in enumerate(batch.column(1), 1):
                 f = parse_wav(x.as_py())
                 out.append(None if f is None else wav(PCM, resample(expand(f[0], f[2], f[3], f[4]), f[1], rate).astype("<i2").tobytes(), rate, 2))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], ["row", "pcm"])
+                size += len(out[-1] or b"")
+                if size >= limit or k == batch.num_rows:
+                    part = batch.slice(first, k - first)
+                    yield pa.RecordBatch.from_arrays([*[part.column(c) for c in kept], pa.array(out, pa.binary())], [*names, "pcm"])
+                    out, size, first = [], 0, k
 
     return run
 
 
-def store_pcm(media: DataFrame, rate: int = 16000, row: str = "doc_id", column: str = "media") -> DataFrame:
-    """media -> (row, pcm): every file expanded, resampled and stored as a 16-bit PCM file."""
-    t = media.schema[row].dataType.simpleString()
-    return media.select(F.col(row).alias("row"), F.col(column).alias("media")).mapInArrow(_to_pcm(rate), f"row {t}, pcm binary").withColumnRenamed("row", row)
+def store_pcm(media: DataFrame, rate: int = 16000, row: str = "doc_id", column: str = "media", keep: tuple[str, ...] = ()) -> DataFrame:
+    """media -> (row, pcm), with the columns to keep between them: every file expanded, resampled and stored as a 16-bit PCM file."""
+    kinds = ", ".join(f"`{c}` {media.schema[k].dataType.simpleString()}" for c, k in (("row", row), *zip(keep, keep, strict=True)))
+    return media.select(F.col(row).alias("row"), F.col(column).alias("media"), *keep).mapInArrow(_to_pcm(rate), f"{kinds}, pcm binary").withColumnRenamed("row", row)
+
 
+def _level(x: np.ndarray) -> int:
+    return int(np.sqrt((x.astype(np.float64) ** 2).mean())) if len(x) else 0
 
-def features(pcm: np.ndarray, wide: np.ndarray) -> str:
-    """Samples, level, peak, zero crossings, and samples and level after resampling, in whole numbers."""
-    level = lambda x: int(np.sqrt((x.astype(np.float64) ** 2).mean())) if len(x) else 0
+
+def features(pcm: np.ndarray) -> str:
+    """Samples, level, peak and zero crossings, in whole numbers."""
     peak = int(np.abs(pcm.astype(np.int32)).max()) if len(pcm) else 0
-    return f"samples={len(pcm)};level={level(pcm)};peak={peak};crossings={int(np.count_nonzero(np.diff(np.signbit(pcm))))};wide_samples={len(wide)};wide_level={level(wide)}"
+    return f"samples={len(pcm)};level={_level(pcm)};peak={peak};crossings={int(np.count_nonzero(np.diff(np.signbit(pcm))))}"
+
+
+def wide_features(wide: np.ndarray) -> str:
+    """Samples and level after resampling."""
+    return f";wide_samples={len(wide)};wide_level={_level(wide)}"
 
 
-def _digest(rate: int):
+DIGEST = ("payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
+
+
+def _digest(rate: int | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             cols: list[list] = [[] for _ in range(6)]
@@ -232,21 +252,39 @@ def _digest(rate: int):
                     values = (None,) * 6
                 else:
                     pcm = expand(f[0], f[2], f[3], f[4])
-                    values = (len(f[3]), hashlib.sha256(f[3]).hexdigest(), zlib.crc32(f[3][-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), features(pcm, resample(pcm, f[1], rate)))
+                    values = (len(f[3]), hashlib.sha256(f[3]).hexdigest(), zlib.crc32(f[3][-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), features(pcm) + (wide_features(resample(pcm, f[1], rate)) if rate else ""))
                 for c, v in zip(cols, values, strict=True):
                     c.append(v)
             kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(c, k) for c, k in zip(cols, kinds, strict=True)]], ["row", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
+            # without a rate the files go on to where they are resampled
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], *([] if rate else [batch.column(2)])], ["row", "n_bytes", *DIGEST, *([] if rate else ["media"])])
 
     return run
 
 
-def media_digest(media: DataFrame, rate: int = 16000, row: str = "doc_id") -> DataFrame:
+def media_digest(media: DataFrame, rate: int | None = 16000, row: str = "doc_id") -> DataFrame:
+    """media -> columns computed from the files; no rate: without features of resampled audio, and with the files."""
     t = media.schema[row].dataType.simpleString()
-    kinds = f"row {t}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    kinds = f"row {t}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string{'' if rate else ', media binary'}"
     return media.select(F.col(row).alias("row"), "n_bytes", "media").mapInArrow(_digest(rate), kinds).withColumnRenamed("row", row)
 
 
+def _add_wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        at, out = batch.schema.names.index("feature"), []
+        for x, y in zip(batch.column(at), batch.column("pcm"), strict=True):
+            f = parse_wav(y.as_py())
+            out.append(None if f is None else x.as_py() + wide_features(expand(f[0], f[2], f[3])))
+        kept = [c for c in batch.schema.names if c != "pcm"]
+        yield pa.RecordBatch.from_arrays([pa.array(out, pa.string()) if c == "feature" else batch.column(c) for c in kept], kept)
+
+
+def stored_digest(media: DataFrame, scratch: Scratch, rate: int = 16000, row: str = "doc_id") -> DataFrame:
+    """The columns of media_digest; the resampled audio is stored as a table of PCM files, and its features are of the files read back."""
+    pcm = scratch.table(store_pcm(media_digest(media, None, row), rate, row, keep=("n_bytes", *DIGEST)), "pcm")
+    return pcm.mapInArrow(_add_wide, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pcm.schema if f.name != "pcm"))
+
+
 def op5_telephony(spark: SparkSession, sf_dir: str) -> DataFrame:
-    stored = Scratch(spark, "media").table(text_media(load(spark, sf_dir, "documents")), "wav")
-    return media_digest(stored)
+    scratch = Scratch(spark, "media")
+    return stored_digest(scratch.table(text_media(load(spark, sf_dir, "documents")), "wav"), scratch)
