@@ -5,8 +5,8 @@ higher.  Features that are commoner in toxic than in other labelled documents co
 (a noisy-or model fitted by expectation maximisation), so words that merely stand beside toxic ones, as in copies of one
 passage, lose theirs.  The credited counts give log-odds under an informative Dirichlet prior; a token scores its log-odds
 less a drift where the log-odds are significant, and minus the drift elsewhere.  A linear-time scan finds all maximal-scoring
-segments of a whole document.  With lambda from the scores' distribution over clean tokens, a segment's expected number of
-chance occurrences in n tokens is K n exp(-lambda S); segments under a cut-off are the toxic passages, and a document's score
+segments of a whole document.  With lambda and K from the scores' distribution over all tokens of the clean sample, repeats
+included, a segment's expected number of chance occurrences in n tokens is K n exp(-lambda S); segments under a cut-off are the toxic passages, and a document's score
 is a logistic function, fitted on the labelled rows, of its normalised segment scores.
 
 The model is fitted on at most ``max_rows`` labelled rows (the first by a hash of doc_id; 20,000 by default).  Its table of
@@ -105,8 +105,8 @@ def maximal_segments(at: np.ndarray, score: np.ndarray, drift: float) -> list[tu
 
 
 def passages(model: ToxicModel, at: np.ndarray, score: np.ndarray, n: int) -> list[tuple[int, int, float]]:
-    """Significant segments with their normalised scores lambda S - ln(K n); a negative one never lies under the cut-off."""
-    base = np.log(max(model.k * n, 1.0))
+    """Significant segments with their normalised scores lambda S - ln(K n), whose exponential is the number expected by chance."""
+    base = np.log(model.k * n)
     found = [(a, b, model.lam * s - base) for a, b, s in maximal_segments(at, score, model.drift)]
     return [x for x in found if np.exp(-x[2]) <= model.cut] or sorted(found, key=lambda x: -x[2])[:1]
 
@@ -207,18 +207,70 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20000, label: str =
     model.keys, model.scores = model.keys[good], model.scores[good]
     if not len(model.keys):
         return ToxicModel()
-    # lambda: the clean token distribution times exp(lambda score) sums to 1
-    words = float(seen.where("y = 0").agg(F.sum(F.size("f"))).first()[0] or 1)
-    rate = (c0[good] + 0.1) / words
-    rest = max(1 - rate.sum(), 1e-6)
+    model.lam, model.k = extreme_values(*_clean_scores(model, sample), drift)
+    _calibrate(model, sample)
+    return model
+
+
+def _clean_scores(model: ToxicModel, sample: DataFrame) -> tuple[float, np.ndarray, np.ndarray]:
+    """Tokens of the clean rows, the scores that tokens have there, and how many have each; a tenth of a token is added for each
+    feature, as one that the clean rows lack may still occur."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sieve = model.sieve()
+        for batch in batches:
+            raw, off = buffers(batch.column(0))
+            for i, j in chunks(off):
+                part = off[i : j + 1]
+                w, feats = features(raw[part[0] : part[-1]], part - part[0])
+                score, many = np.unique(token_hits(model, sieve, w, feats)[1], return_counts=True)
+                # the row without a score counts all tokens
+                yield pa.RecordBatch.from_arrays([pa.array([None, *score.tolist()], pa.float64()), pa.array([len(w.start), *many.tolist()], pa.int64())], ["s", "n"])
+
+    text = next(c for c in sample.columns if c != "y")
+    t = sample.where("y = 0").select(text).mapInArrow(run, "s double, n long").groupBy("s").agg(F.sum("n").alias("n")).toPandas()
+    hit = t.s.notna().to_numpy()
+    score, back = np.unique(np.concatenate([t.s.to_numpy(float)[hit], model.scores]), return_inverse=True)
+    count = np.bincount(back, np.concatenate([t.n.to_numpy(float)[hit], np.full(len(model.scores), 0.1)]))
+    return float(t.n.to_numpy(float)[~hit].sum()) + 0.1 * len(model.scores), score, count
+
+
+def _lambda(score: np.ndarray, rate: np.ndarray, rest: float, drift: float) -> float:
+    """The token distribution times exp(lambda score) sums to 1."""
     lo, hi = 1e-6, 50.0
     for _ in range(200):
         mid = (lo + hi) / 2
         with np.errstate(over="ignore"):
-            lo, hi = (mid, hi) if rest * np.exp(-mid * drift) + (rate * np.exp(mid * model.scores)).sum() < 1 else (lo, mid)
-    model.lam = lo
-    _calibrate(model, sample)
-    return model
+            lo, hi = (mid, hi) if rest * np.exp(-mid * drift) + (rate * np.exp(mid * score)).sum() < 1 else (lo, mid)
+    return lo
+
+
+def extreme_values(tokens: float, score: np.ndarray, count: np.ndarray, drift: float, cell: float = 0.1) -> tuple[float, float]:
+    """lambda and K of tokens of which so many have each score, and all others -drift.
+
+    K comes from sums of 1, 2, ... independent tokens: how likely one is at least 0, and how likely it is below 0 where the
+    distribution is tilted by exp(lambda score).  For these, scores are rounded to whole cells.
+    """
+    rate = count / max(tokens, count.sum() + 1e-6)
+    rest = 1 - rate.sum()
+    lam = _lambda(score, rate, rest, drift)
+    if lam < 1e-5 or rest * drift <= (rate * score).sum():
+        return lam, 1.0  # clean tokens score above 0 on average: nothing is significant
+    low, step = max(1, round(drift / cell)), np.maximum(np.rint(score / cell).astype(np.int64), 1)
+    one = np.zeros(low + int(step.max()) + 1)
+    one[0] = rest
+    np.add.at(one, low + step, rate)
+    x = (np.arange(len(one)) - low) * cell
+    at = _lambda(step * cell, rate, rest, low * cell)
+    tilted = one * np.exp(at * x)
+    p, t, total = one, tilted, 0.0
+    for k in range(1, 301):
+        part = (t[: k * low].sum() + p[k * low :].sum()) / k
+        total += part
+        if part < 1e-7:
+            break
+        p, t = np.convolve(p, one), np.convolve(t, tilted)
+    return lam, float(max(cell * np.exp(-2 * total) / ((x * tilted).sum() * -np.expm1(-at * cell)), 1e-12))
 
 
 def _calibrate(model: ToxicModel, sample: DataFrame) -> None:
