@@ -192,6 +192,13 @@ for _name, _f, _col, _what in (("snapshot_min", "min", "value", "min(value)"), (
 
     add(_name, _frame_sql(_what))(_framed)
 
+
+@add("snapshot_distinct_users", _frame_sql("count(DISTINCT user_id)").replace("user_id % 7 AS u7", "user_id"))
+def snapshot_distinct_users(spark, sf):
+    e = load(spark, sf, "events").select("event_type", "user_id", "ts")
+    return TStream.points(e, "ts", raw=False).select("event_type", "user_id").window(DAY).group_apply("event_type", lambda g: g.agg(x=("distinct", "user_id"))).to_rows("event_type", "le", "re", "x")
+
+
 for _name, _f, _what in (("snapshot_sum", "sum", "CAST(tot AS DOUBLE)"), ("snapshot_avg", "avg", "round(tot / n, 6)")):
 
     def _summed(spark, sf, f=_f):
@@ -213,6 +220,11 @@ def window_hop_count(spark, sf):
     return TStream.points(load(spark, sf, "events").select("user_id", "ts"), "ts", raw=False).select("user_id").hop(6 * H, DAY).group_apply("user_id", lambda g: g.count()).to_rows("user_id", "le", "re", "n")
 
 
+@add("window_hop_quarter", f"SELECT user_id, le, re, n FROM {sweep_sql(_hop_sql(H // 4, DAY), ['user_id'])}")
+def window_hop_quarter(spark, sf):
+    return TStream.points(load(spark, sf, "events").select("user_id", "ts"), "ts", raw=False).select("user_id").hop(H // 4, DAY).group_apply("user_id", lambda g: g.count()).to_rows("user_id", "le", "re", "n")
+
+
 @add("window_tumble", f"SELECT user_id, le, re, n FROM {sweep_sql(_hop_sql(DAY, DAY), ['user_id'])}")
 def window_tumble(spark, sf):
     return TStream.points(load(spark, sf, "events").select("user_id", "ts"), "ts", raw=False).select("user_id").tumble(DAY).group_apply("user_id", lambda g: g.count()).to_rows("user_id", "le", "re", "n")
@@ -251,6 +263,15 @@ def tjoin_theta_bucket(spark, sf):
     return s.tjoin(_orders(spark, sf), [], "o_custkey % 50 = s_nationkey", bucket=30 * DAY).to_rows("s_suppkey", "o_orderkey", "le", "re")
 
 
+@add("tjoin_theta_nation", f"WITH {_ORDERS}, {_THETA} SELECT s_suppkey, o_orderkey, greatest(o.le, s.le) AS le, least(o.re, s.re) AS re FROM o JOIN customer ON c_custkey = o_custkey JOIN s ON o.le < s.re AND s.le < o.re WHERE c_nationkey = s_nationkey")
+def tjoin_theta_nation(spark, sf):
+    start = F.lit(788918400000000) + (F.col("s_suppkey") % 300) * F.lit(7 * DAY)
+    s = TStream.intervals(load(spark, sf, "supplier").select("s_suppkey", "s_nationkey", start.alias("a"), (start + F.lit(30 * DAY)).alias("b")), "a", "b").select("s_suppkey", "s_nationkey")
+    o, c = _orders(spark, sf).df, load(spark, sf, "customer").select("c_custkey", "c_nationkey")
+    orders = TStream.intervals(o.join(c, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "c_nationkey", F.col("le").alias("a"), F.col("re").alias("b")), "a", "b").select("o_orderkey", "c_nationkey")
+    return s.tjoin(orders, [], "c_nationkey = s_nationkey", bucket=30 * DAY).to_rows("s_suppkey", "o_orderkey", "le", "re")
+
+
 _POINT = f"WITH {log_sql()}, k AS (SELECT user_id, kw_ad_id AS keyword, time AS le, coalesce(lead(time) OVER (PARTITION BY user_id ORDER BY time), {END}) AS re FROM u WHERE stream_id = 2)"
 
 
