@@ -12,7 +12,7 @@ from .functions import micros, sigmoid
 from .operators import TStream, joins, spans
 from .operators.lifetimes import END
 from .sources import CLICK, IMPRESSION, bag_of_words, host, load, unified_log
-from .targeting import DENSE, PAPER, THETAS, Profile, bots, features, measures, training
+from .targeting import DENSE, PAPER, THETAS, Profile, bots, features, measures, models, training
 
 H, MIN, DAY = micros("1 hour"), micros("1 min"), micros("1 day")
 MID = 1705363200000000  # 2024-01-16 00:00, the middle of the log
@@ -602,6 +602,45 @@ def span_sweep(spark, sf):
     return parts
 
 
+# -- models: rows only, as SQL has no such fit ----------------------------------------------------------------------------------
+_SPLIT = 1705363200000000
+
+
+def _halves(spark, sf):
+    train = _train(spark, sf)
+    return train.where(F.col("time") < _SPLIT), train.where(F.col("time") >= _SPLIT)
+
+
+@add("lr_fit")
+def lr_fit(spark, sf):
+    return models.fit_lr(_halves(spark, sf)[0])
+
+
+@add("lr_fit_hopping")
+def lr_fit_hopping(spark, sf):
+    return models.fit_lr_hopping(_train(spark, sf), 7 * DAY, 14 * DAY)
+
+
+@add("lr_predict")
+def lr_predict(spark, sf):
+    own, later = _halves(spark, sf)
+    return models.predict(later, models.fit_lr(own))
+
+
+@add("calibrate_knn")
+def calibrate_knn(spark, sf):
+    own, later = _halves(spark, sf)
+    model = models.fit_lr(own)
+    # the validation half is read anew: a cogroup takes no two sides of one plan
+    return models.calibrate(models.predict(later, model), models.predict(_halves(spark, sf)[0], models.fit_lr(_halves(spark, sf)[0])))
+
+
+@add("score_rank")
+def score_rank(spark, sf):
+    own, later = _halves(spark, sf)
+    return models.score(later.select(F.col("event_id").alias("profile_id"), "time", "keyword", "weight"), models.fit_lr(own))
+
+
 # -- other applications ----------------------------------------------------------------------------------------------------------
 @add("pageview_features", r"SELECT host, count(*) AS pages, count(DISTINCT url) AS urls FROM (SELECT url, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host FROM pages) GROUP BY host")
 def pageview_features(spark, sf):
