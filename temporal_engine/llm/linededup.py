@@ -2,129 +2,171 @@
 
 A line's tokens are its distinct lower-cased words.  Lines with equal token sets are one class.  A class's tokens are ordered
 by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed.  Classes that meet in a
-prefix token are candidates if their sizes, the places of that token, and maps of 64 bits of their sets leave room for the similarity (a pair
-fails the place filter for certain only at its first common token, where it is right to drop it).  Candidates are decided by the Jaccard
-similarity of the full token sets, made again from the texts.  A line goes if an earlier line, in the order of doc_id, text
-and line number, has a similarity of at least the threshold; the first of each class stays unless an earlier class is near.
-
-Rarity is counted over all texts in a million hash buckets, a table of fixed size; any order of tokens gives right results, rarer
-ones first give few candidates.  Where a table must be cut down to documents that take part in a candidate pair, a bit map of
-fixed size drops most of the others before the shuffle, and a join decides.
+prefix token are candidates if their sizes, the places of that token, and maps of 64 bits of their sets leave room for the
+similarity (a pair fails the place filter for certain only at its first common token, where it is right to drop it).
+Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line goes if an earlier
+line, in the order of doc_id, text and line number, has a similarity of at least the threshold; the first of each class stays
+unless an earlier class is near.
+
+Texts are cut into words once.  Up to the candidates, a token is 32 bits of its hash: two tokens of a line that fall together
+are both kept, so common tokens stay common and the filters stay safe.  Rarity is counted over all lines in a million hash
+buckets, a table of fixed size; any order of tokens gives right results, rarer ones first give few candidates.  A token that
+holds more than one in HOT of all tokens meets only classes of its own and the next smaller band of sizes, so no frequent word
+brings all its classes together.  Where a table must be cut down to rows that take part in something, a bit map of fixed size
+drops most of the others before the shuffle, and a join decides.
 
 Only DataFrame functions are used.  Defined cases: null text stays null; lines without a word are never compared or removed;
 a document whose lines all go keeps an empty text; null doc_id comes last; repeated rows count as one document, so their
-lines do not remove each other's; token sets are told apart by size and a 64-bit hash; an empty table gives an empty result;
-extra columns stay.
+lines do not remove each other's; token sets are told apart by a 64-bit hash; an empty table gives an empty result; extra
+columns stay, whatever their names.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import math
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import Scratch, free_name, load
 
-BUCKETS, SIEVE_WORDS = 1 << 20, 1 << 14
+BUCKETS, CHUNK, SIEVE_WORDS, HOT = 1 << 20, 1 << 12, 1 << 17, 1 << 14
 LAST = (1 << 63) - 1
+_SPACES = r"[\x09-\x0D\x20]+"
+_PLACE = ["did", "th", "no"]
 
 
-def _hashes(text: F.Column) -> F.Column:
-    """Hashes of the distinct lower-cased words; hashed before they are made distinct, as whole numbers are cheaper to compare."""
-    words = F.split(F.lower(text), r"[\x09-\x0D\x20]+")
-    return F.array_remove(F.array_distinct(F.transform(words, lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
-
-
-def _lines(docs: DataFrame, key: str, text: str) -> DataFrame:
-    """did, th (which document), no (which line), h (hashes of its distinct tokens)."""
-    parts = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(text).alias("th"), F.posexplode(F.split(F.col(text), "\n")).alias("no", "line"))
-    return parts.select("did", "th", "no", _hashes(F.col("line")).alias("h")).where(F.size("h") > 0)
+def _words(line: Column) -> Column:
+    """Words of a line; one that has only blanks as white space is cut without a pattern, which is much cheaper."""
+    odd = F.lit(False)
+    for c in "\t\v\f\r":
+        odd = odd | F.contains(line, F.lit(c))
+    return F.when(odd, F.split(line, _SPACES)).otherwise(F.split(line, " "))
 
 
-def bit_map(h: str) -> F.Column:
-    """64 bits of a token set."""
-    return F.aggregate(h, F.lit(0).cast("long"), lambda s, t: s.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftrightunsigned(t, 20), F.lit(64)).cast("int"))))
-
-
-def _bucket(h) -> F.Column:
-    return F.pmod(h, F.lit(BUCKETS))
+def _hashes(line: Column) -> Column:
+    """Hashes of the distinct lower-cased words; hashed before they are made distinct, as whole numbers are cheaper to compare."""
+    return F.array_remove(F.array_distinct(F.transform(_words(line), lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
 
 
-def _rarity(docs: DataFrame, text: str) -> bytes:
-    """For each bucket one byte: 32 and twice the logarithm of its number of words.  A table of fixed size, whatever the input."""
-    words = docs.select(F.explode(F.split(F.lower(F.col(text)), r"[\x09-\x0D\x20]+")).alias("w"))
-    counts = words.groupBy(_bucket(F.xxhash64("w")).cast("int").alias("b")).agg(F.count(F.lit(1)).alias("c"))
-    levels = bytearray([32]) * BUCKETS
-    for b, level in counts.select("b", F.floor(2 * F.log2(F.col("c") + 1)).cast("int")).toLocalIterator():
-        levels[b] = 32 + level
-    return bytes(levels)
+def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:
+    return docs.select(F.coalesce(F.col(f"`{key}`").cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(f"`{text}`").alias("th"), F.col(f"`{text}`").alias("text"))
 
 
-def _sieve(keys: DataFrame, column: str) -> DataFrame:
-    """One row: a bit map of fixed size of the column's hashes."""
-    bit = F.pmod(F.xxhash64(column), F.lit(64 * SIEVE_WORDS))
-    words = keys.groupBy(F.floor(bit / 64).cast("int").alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(pmod(xxhash64({column}), 64) as int))")).alias("bits"))
+def bit_map(tokens: str) -> Column:
+    """64 bits of a token set."""
+    return F.aggregate(tokens, F.lit(0).cast("long"), lambda s, t: s.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), t.bitwiseAND(63))))
+
+
+def _levels(lines: DataFrame) -> tuple[list[int], int]:
+    """For each bucket twice the logarithm of its number of tokens, and the level from which a token is hot.
+
+    A table of fixed size, whatever the input; it comes to the driver as a text of one character a bucket.
+    """
+    spark = lines.sparkSession
+    bucket = F.col("t").bitwiseAND(BUCKETS - 1)
+    counts = lines.select(F.explode("tok").alias("t")).groupBy(bucket.alias("b")).agg(F.count(F.lit(1)).alias("c"))
+    level = F.floor(2 * F.log2(F.coalesce("c", F.lit(0)) + 1)).cast("int")
+    every = spark.range(BUCKETS).select(F.col("id").cast("int").alias("b")).join(counts, "b", "left")
+    chunk = F.floor(F.col("b") / CHUNK).alias("chunk")
+    rows = every.groupBy(chunk).agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("b", F.char(level + 33).alias("v")))), lambda x: x["v"]), "").alias("v"), F.sum("c").alias("c")).collect()
+    found = {r["chunk"]: [ord(v) - 33 for v in r["v"]] for r in rows}
+    total = sum(r["c"] or 0 for r in rows)
+    return [v for k in sorted(found) for v in found[k]], max(1, math.floor(2 * math.log2(total / HOT + 1)))
+
+
+def _sieve(keys: DataFrame, *columns: str) -> DataFrame:
+    """One row: a bit map of fixed size of the columns' hashes."""
+    h = F.xxhash64(*columns)
+    words = keys.select(F.floor(F.pmod(h, F.lit(64 * SIEVE_WORDS)) / 64).cast("int").alias("w"), F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(h, F.lit(64)).cast("int")).alias("bit"))
+    words = words.groupBy("w").agg(F.bit_or("bit").alias("bits"))
     every = keys.sparkSession.range(SIEVE_WORDS).select(F.col("id").cast("int").alias("w"))
     return every.join(words, "w", "left").agg(F.transform(F.array_sort(F.collect_list(F.struct("w", F.coalesce("bits", F.lit(0).cast("long")).alias("bits")))), lambda x: x["bits"]).alias("bits"))
 
 
-def _in_sieve(table: DataFrame, key: F.Column) -> F.Column:
-    h = F.xxhash64(key)
+def _in_sieve(table: DataFrame, *columns) -> Column:
+    h = F.xxhash64(*columns)
     word = F.element_at(table.scalar(), (F.floor(F.pmod(h, F.lit(64 * SIEVE_WORDS)) / 64) + 1).cast("int"))
     return F.pmod(F.call_function("shiftrightunsigned", word, F.pmod(h, F.lit(64)).cast("int")), F.lit(2)) == 1
 
 
-def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """did, th, gone: the numbers of each document's lines that have an earlier match."""
-    spark = docs.sparkSession
-    scratch = Scratch(spark, "lines")
-    lines = _lines(docs, key, text)
-    levels = F.lit(_rarity(docs, text))
-    n = F.size("h").alias("n")
-    # order: rarity level above 54 bits of the token's hash
-    level = lambda t: F.ascii(F.substring(levels, _bucket(t).cast("int") + 1, F.lit(1)).cast("string")).cast("long")
-    ranked = F.sort_array(F.transform("h", lambda t: F.shiftleft(level(t), 54).bitwiseOR(F.shiftrightunsigned(t, 10))))
-    # of each line: which class it is of (size and a hash of its token set), its bit map and its prefix; texts are cut into words once
-    table = lines.select("did", "th", "no", n, F.xxhash64(F.sort_array("h")).alias("c"), bit_map("h").alias("b"), ranked.alias("r"))
-    table = scratch.table(table.select("did", "th", "no", "n", "c", "b", F.expr(f"slice(r, 1, n - cast(({percent} * n + 99) div 100 as int) + 1)").alias("prefix")), "lines")
-    keyed = table.select("did", "th", "no", "n", "c")
-    classes = scratch.table(keyed.groupBy("c", "n").agg(F.min(F.struct("did", "th", "no")).alias("first")), "classes")
-    index = table.select("c", "n", "b", F.posexplode("prefix").alias("at", "t"))
-    index = index.repartition("t").groupBy("t", "c", "n").agg(F.min("at").alias("at"), F.min("b").alias("b"))
-    x, y = index.toDF("t", "c", "n", "i", "b"), index.toDF("t", "d", "m", "j", "e")
+def _classes(table: DataFrame, percent: int) -> DataFrame:
+    """c, first (place of its first line), n, prefix (rarest first), cold (how many of these are not hot), b (bit map)."""
+    levels, hot = _levels(table)
+    stored = F.split(F.lit(",".join(map(str, levels))), ",").cast("array<tinyint>")
+    rank = F.transform("tok", lambda t: F.shiftleft(F.coalesce(F.get(stored, t.bitwiseAND(BUCKETS - 1)), F.lit(0).cast("tinyint")).cast("long"), 32).bitwiseOR(t.cast("long").bitwiseAND(0xFFFFFFFF)))
+    ranked = table.where("n > 0").select(*_PLACE, "c", "n", bit_map("tok").alias("b"), F.sort_array(rank).alias("r"))
+    # sets so small that no other set can reach the similarity need no prefix
+    size = F.expr(f"case when {percent} * (n + 1) <= 100 * n then n - ({percent} * n + 99) div 100 + 1 else 0 end").cast("int")
+    ranked = ranked.select(*_PLACE, "c", "n", "b", F.slice("r", F.lit(1), size).alias("r"))
+    low = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
+    cold = F.size(F.filter("r", lambda x: x < (hot << 32)))
+    ranked = ranked.select(F.struct(*_PLACE).alias("place"), "c", "n", "b", F.transform("r", low).alias("prefix"), cold.alias("cold"))
+    return ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "prefix", "cold", "b")])
+
+
+def _candidates(classes: DataFrame, percent: int) -> DataFrame:
+    """Pairs of classes (c, d) that may be near, each once."""
+    indexed = classes.where("size(prefix) > 0")
+    band = F.floor(F.log("n") / (math.log(100 / min(percent, 99)) * (1 + 1e-9))).cast("int")
+    index = indexed.select("c", "n", "b", F.when(F.col("cold") < F.size("prefix"), band).alias("band"), "cold", F.posexplode("prefix").alias("at", "t"))
+    index = index.select("c", "n", "b", "at", "t", F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(-1).alias("k"), F.lit(True).alias("own"))
+    # hot tokens are also found by the next larger band
+    hot = indexed.where("cold < size(prefix)").select("c", "n", "b", (band + 1).alias("k"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= cold")
+    index = index.union(hot.select("c", "n", "b", "at", "t", "k", F.lit(False).alias("own")))
+    x, y = index.toDF("c", "n", "b", "i", "t", "k", "own"), index.toDF("d", "m", "e", "j", "t", "k", "also")
     # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
     need = f"({percent} * (n + m) + {99 + percent}) div {100 + percent}"
     room = f"least(n - i, m - j) >= {need} and {percent} * greatest(n, m) <= 100 * least(n, m)"
     # a bit that only one map has is a token that only one set has
     room += f" and least(n - bit_count(b & ~e), m - bit_count(e & ~b)) >= {need}"
-    pairs = scratch.table(x.join(y, "t").where("(n < m or (n = m and c < d))").where(room).select("c", "n", "d", "m").distinct(), "pairs")
-    ends = pairs.select("c", "n").union(pairs.select("d", "m")).distinct()
-    wanted = scratch.table(classes.join(ends, ["c", "n"]).select("c", "n", "first.did", "first.th", "first.no"), "wanted")
-    bits = scratch.table(_sieve(wanted, "th"), "sieve")
-    texts = docs.where(_in_sieve(bits, F.xxhash64(text)))
-    own = texts.select(F.coalesce(F.col(key).cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(text).alias("th"), F.col(text).alias("text"))
-    lines_of = wanted.groupBy("did", "th").agg(F.collect_list(F.struct("no", "c", "n")).alias("w"))
-    sets = own.join(lines_of, ["did", "th"]).select(F.split("text", "\n").alias("all"), F.explode("w").alias("w"))
-    sets = sets.select(F.col("w.c").alias("c"), F.col("w.n").alias("n"), F.element_at("all", F.col("w.no") + 1).alias("line"))
-    sets = scratch.table(sets.select("c", "n", _hashes(F.col("line")).alias("h")).dropDuplicates(["c", "n"]), "sets")
-    both = pairs.join(sets.toDF("c", "n", "hc"), ["c", "n"]).join(sets.toDF("d", "m", "hd"), ["d", "m"])
-    both = both.withColumn("common", F.size(F.array_intersect("hc", "hd"))).where(f"100 * common >= {percent} * (n + m - common)").select("c", "n", "d", "m")
-    firsts = lambda c, s, f: wanted.select(F.col("c").alias(c), F.col("n").alias(s), F.struct("did", "th", "no").alias(f))
-    near = both.join(firsts("c", "n", "f"), ["c", "n"]).join(firsts("d", "m", "g"), ["d", "m"])
-    later = scratch.table(near.select(F.when(F.col("f") > F.col("g"), F.struct("c", "n")).otherwise(F.struct(F.col("d").alias("c"), F.col("m").alias("n"))).alias("x")).distinct().select("x.c", "x.n"), "later")
-    marked = classes.join(later.withColumn("late", F.lit(True)), ["c", "n"], "left")
-    gone = keyed.join(marked, ["c", "n"]).where(F.coalesce("late", F.lit(False)) | (F.struct("did", "th", "no") != F.col("first")))
-    return gone.groupBy("did", "th").agg(F.collect_set("no").alias("gone"))
+    pairs = x.join(y, ["t", "k"]).where("own and c <> d and (not also or n < m or (n = m and c < d))").where(room)
+    return pairs.select(F.least("c", "d").alias("c"), F.greatest("c", "d").alias("d")).distinct()
+
+
+def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """did, th, gone: the numbers of each document's lines that have an earlier match."""
+    spark = docs.sparkSession
+    scratch = Scratch(spark, "lines", block_mb=16)
+    texts = _texts(docs, key, text)
+    lines = texts.select("did", "th", F.posexplode(F.split(F.lower("text"), "\n")).alias("no", "line"))
+    lines = lines.select(*_PLACE, _hashes(F.col("line")).alias("h"))
+    tokens = F.transform("h", lambda t: F.shiftright(t, 32).cast("int"))
+    cut = scratch.table(lines.select(*_PLACE, F.size("h").alias("n"), F.xxhash64(F.sort_array("h")).alias("c"), tokens.alias("tok")), "tokens", dictionary=False)
+    classes = scratch.table(_classes(cut, percent), "classes")
+    table = scratch.table(cut.where("n > 0").select(*_PLACE, "c"), "lines")
+    scratch.drop("tokens")
+    pairs = scratch.table(_candidates(classes, percent), "pairs")
+    ends = pairs.select("c").union(pairs.select("d")).distinct()
+    wanted = scratch.table(classes.select("c", "first.*").join(ends, "c"), "wanted")
+    some = scratch.table(_sieve(wanted, *_PLACE), "wanted_bits")
+    found = texts.select("did", "th", F.posexplode(F.split("text", "\n")).alias("no", "line")).where(_in_sieve(some, *_PLACE))
+    sets = found.join(wanted, _PLACE).dropDuplicates(["c"]).select("c", F.struct(*_PLACE).alias("f"), _hashes(F.lower("line")).alias("h"))
+    sets = scratch.table(sets, "sets")
+    both = pairs.join(sets, "c").join(sets.toDF("d", "g", "k"), "d").select("c", "d", "f", "g", F.size("h").alias("n"), F.size("k").alias("m"), F.size(F.array_intersect("h", "k")).alias("common"))
+    near = both.where(f"100 * common >= {percent} * (n + m - common)")
+    later = scratch.table(near.select(F.when(F.col("f") > F.col("g"), F.col("c")).otherwise(F.col("d")).alias("c")).distinct(), "later")
+    marked = classes.select("c", "first").join(later.withColumn("late", F.lit(True)), "c", "left")
+    gone = table.join(marked, "c").where(F.coalesce("late", F.lit(False)) | (F.struct(*_PLACE) != F.col("first")))
+    return scratch.table(gone.groupBy("did", "th").agg(F.collect_set("no").alias("gone")), "gone")
 
 
 def drop_repeated_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """docs with the text cut down to the lines that stay, and removed_lines, their number (the name is made free if taken)."""
+    """docs with the text cut down to the lines that stay, and removed_lines, their number (the name is made free if taken).
+
+    Only rows that a bit map of the texts with removed lines lets through are joined with them.
+    """
     count = free_name(docs, "removed_lines")
-    gone = removed_lines(docs, percent, key, text).select(F.col("did").alias("g_did"), F.col("th").alias("g_th"), "gone")
-    own = (F.coalesce(F.col(key).cast("long"), F.lit(LAST)) == F.col("g_did")) & (F.xxhash64(text) == F.col("g_th"))
-    left = F.array_join(F.filter(F.split(F.col(text), "\n"), lambda x, i: ~F.array_contains("gone", i)), "\n")
-    out = docs.join(gone, own, "left")
-    new = F.when(F.col("gone").isNull(), F.col(text)).otherwise(left)
-    return out.select(*[new.alias(c) if c == text else F.col(f"`{c}`") for c in docs.columns], F.coalesce(F.size("gone"), F.lit(0)).alias(count))
+    gone = removed_lines(docs, percent, key, text)
+    touched = Scratch(docs.sparkSession, "touched").table(_sieve(gone, "th"), "bits")
+    rows = docs.select(F.struct("*").alias("row"), F.coalesce(F.col(f"`{key}`").cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(f"`{text}`").alias("th"))
+    may = _in_sieve(touched, "th")
+    none = F.lit(None).cast("array<int>").alias("gone")
+    out = rows.where(may).join(gone, ["did", "th"], "left").select("row", "gone").union(rows.where(~may).select("row", none))
+    old = F.col("row").getField(text)
+    left = F.array_join(F.filter(F.split(old, "\n"), lambda x, i: ~F.array_contains("gone", i)), "\n")
+    new = F.when(F.col("gone").isNull(), old).otherwise(left)
+    return out.select(*[new.alias(c) if c == text else F.col("row").getField(c).alias(c) for c in docs.columns], F.coalesce(F.size("gone"), F.lit(0)).alias(count))
 
 
 def op3_linededup(spark: SparkSession, sf_dir: str) -> DataFrame:

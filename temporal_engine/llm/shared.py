@@ -25,13 +25,16 @@ def shared_folder(spark: SparkSession) -> str:
 class Scratch:
     """Written tables that cut lineage: they live in the shared folder, so a lost executor loses none of them."""
 
-    def __init__(self, spark: SparkSession, label: str):
-        self.spark = spark
+    def __init__(self, spark: SparkSession, label: str, block_mb: int = 32):
+        """block_mb: size of row groups, which a task that writes holds in memory."""
+        self.spark, self.block = spark, block_mb << 20
         self.root = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
 
-    def table(self, df: DataFrame, name: str) -> DataFrame:
+    def table(self, df: DataFrame, name: str, dictionary: bool = True) -> DataFrame:
+        """The table written and read back.  dictionary: False where most values differ."""
         path = f"{self.root}/{name}"
-        df.write.mode("overwrite").option("compression", "zstd").parquet(path)
+        writer = df.write.mode("overwrite").option("compression", "zstd").option("parquet.block.size", self.block)
+        writer.option("parquet.enable.dictionary", str(dictionary).lower()).parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, name: str) -> None:
