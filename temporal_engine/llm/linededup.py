@@ -2,9 +2,8 @@
 
 A line's tokens are its distinct lower-cased words.  Lines with equal token sets are one class.  A class's tokens are ordered
 by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed.  Classes that meet in a
-prefix token are candidates if their sizes, the places of that token, and maps of 64 bits of their sets leave room for the
-similarity (a pair fails the place filter for certain only at its first common token, where it is right to drop it).
-Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line goes if an earlier
+prefix token are candidates if their sizes, maps of 64 bits of their sets, and the places of the tokens they meet in leave room
+for the similarity.  Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line goes if an earlier
 line, in the order of doc_id, text and line number, has a similarity of at least the threshold; the first of each class stays
 unless an earlier class is near.
 
@@ -91,7 +90,7 @@ def _in_sieve(table: DataFrame, *columns) -> Column:
 
 
 def _classes(table: DataFrame, percent: int) -> DataFrame:
-    """c, first (place of its first line), n, prefix (rarest first), cold (how many of these are not hot), b (bit map)."""
+    """id, c, first (place of its first line), n, prefix (rarest first), cold (how many of these are not hot), b (bit map)."""
     levels, hot = _levels(table)
     stored = F.split(F.lit(",".join(map(str, levels))), ",").cast("array<tinyint>")
     rank = F.transform("tok", lambda t: F.shiftleft(F.coalesce(F.get(stored, t.bitwiseAND(BUCKETS - 1)), F.lit(0).cast("tinyint")).cast("long"), 32).bitwiseOR(t.cast("long").bitwiseAND(0xFFFFFFFF)))
@@ -102,26 +101,38 @@ def _classes(table: DataFrame, percent: int) -> DataFrame:
     low = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
     cold = F.size(F.filter("r", lambda x: x < (hot << 32)))
     ranked = ranked.select(F.struct(*_PLACE).alias("place"), "c", "n", "b", F.transform("r", low).alias("prefix"), cold.alias("cold"))
-    return ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "prefix", "cold", "b")])
+    classes = ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "prefix", "cold", "b")])
+    return classes.withColumn("id", F.monotonically_increasing_id())
 
 
 def _candidates(classes: DataFrame, percent: int) -> DataFrame:
-    """Pairs of classes (c, d) that may be near, each once."""
+    """Pairs of classes (c, d), by their numbers, that may be near, each once.
+
+    A row of the index is four numbers, as it is what the join shuffles most: token and band, class, bit map, and in one number
+    from the highest bit down the token's place (15 bits, later ones count as the last of these, which is safe), the set's size
+    (47) and whether the band is the class's own (1).
+    """
     indexed = classes.where("size(prefix) > 0")
-    band = F.floor(F.log("n") / (math.log(100 / min(percent, 99)) * (1 + 1e-9))).cast("int")
-    index = indexed.select("c", "n", "b", F.when(F.col("cold") < F.size("prefix"), band).alias("band"), "cold", F.posexplode("prefix").alias("at", "t"))
-    index = index.select("c", "n", "b", "at", "t", F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(-1).alias("k"), F.lit(True).alias("own"))
+    band = F.floor(F.log("n") / (math.log(100 / min(percent, 99)) * (1 + 1e-9))).cast("long") + 1
+    key = lambda k: F.shiftleft(F.col("t").cast("long"), 8).bitwiseOR(k)
+    sizes = lambda own: F.shiftleft(F.least("at", F.lit((1 << 15) - 1)).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("n").cast("long"), 1) + own)
+    index = indexed.select("id", "b", "n", F.when(F.col("cold") < F.size("prefix"), band).alias("band"), "cold", F.posexplode("prefix").alias("at", "t"))
+    index = index.select(key(F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(0)).alias("t"), "id", "b", sizes(1).alias("z"))
     # hot tokens are also found by the next larger band
-    hot = indexed.where("cold < size(prefix)").select("c", "n", "b", (band + 1).alias("k"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= cold")
-    index = index.union(hot.select("c", "n", "b", "at", "t", "k", F.lit(False).alias("own")))
-    x, y = index.toDF("c", "n", "b", "i", "t", "k", "own"), index.toDF("d", "m", "e", "j", "t", "k", "also")
+    hot = indexed.where("cold < size(prefix)").select("id", "b", "n", (band + 1).alias("band"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= cold")
+    index = index.union(hot.select(key(F.col("band")).alias("t"), "id", "b", sizes(0).alias("z")))
+    x, y = index.toDF("t", "c", "b", "zx"), index.toDF("t", "d", "e", "zy")
+    n, m = (f"shiftright({z} & {(1 << 48) - 1}, 1)" for z in ("zx", "zy"))
     # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
-    need = f"({percent} * (n + m) + {99 + percent}) div {100 + percent}"
-    room = f"least(n - i, m - j) >= {need} and {percent} * greatest(n, m) <= 100 * least(n, m)"
+    need = f"(({percent} * ({n} + {m}) + {99 + percent}) div {100 + percent})"
     # a bit that only one map has is a token that only one set has
-    room += f" and least(n - bit_count(b & ~e), m - bit_count(e & ~b)) >= {need}"
-    pairs = x.join(y, ["t", "k"]).where("own and c <> d and (not also or n < m or (n = m and c < d))").where(room)
-    return pairs.select(F.least("c", "d").alias("c"), F.greatest("c", "d").alias("d")).distinct()
+    room = f"{percent} * greatest({n}, {m}) <= 100 * least({n}, {m}) and least({n} - bit_count(b & ~e), {m} - bit_count(e & ~b)) >= {need}"
+    once = f"zx & 1 = 1 and c <> d and (zy & 1 = 0 or {n} < {m} or ({n} = {m} and c < d))"
+    pairs = x.join(y, "t").where(once).where(room)
+    # all common tokens up to the last that the prefixes share are met; behind it, at most what is left of either set is common
+    left = F.expr(f"least({n} - shiftright(zx, 48), {m} - shiftright(zy, 48)) - 1 - {need}")
+    pairs = pairs.select(F.least("c", "d").alias("c"), F.greatest("c", "d").alias("d"), left.alias("left"))
+    return pairs.groupBy("c", "d").agg(F.count(F.lit(1)).alias("met"), F.min("left").alias("left")).where("met + left >= 0").select("c", "d")
 
 
 def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -138,7 +149,7 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     scratch.drop("tokens")
     pairs = scratch.table(_candidates(classes, percent), "pairs")
     ends = pairs.select("c").union(pairs.select("d")).distinct()
-    wanted = scratch.table(classes.select("c", "first.*").join(ends, "c"), "wanted")
+    wanted = scratch.table(classes.select(F.col("id").alias("c"), "first.*").join(ends, "c"), "wanted")
     some = scratch.table(_sieve(wanted, *_PLACE), "wanted_bits")
     found = texts.select("did", "th", F.posexplode(F.split("text", "\n")).alias("no", "line")).where(_in_sieve(some, *_PLACE))
     sets = found.join(wanted, _PLACE).dropDuplicates(["c"]).select("c", F.struct(*_PLACE).alias("f"), _hashes(F.lower("line")).alias("h"))
@@ -146,7 +157,7 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     both = pairs.join(sets, "c").join(sets.toDF("d", "g", "k"), "d").select("c", "d", "f", "g", F.size("h").alias("n"), F.size("k").alias("m"), F.size(F.array_intersect("h", "k")).alias("common"))
     near = both.where(f"100 * common >= {percent} * (n + m - common)")
     later = scratch.table(near.select(F.when(F.col("f") > F.col("g"), F.col("c")).otherwise(F.col("d")).alias("c")).distinct(), "later")
-    marked = classes.select("c", "first").join(later.withColumn("late", F.lit(True)), "c", "left")
+    marked = classes.join(later.select(F.col("c").alias("id"), F.lit(True).alias("late")), "id", "left").select("c", "first", "late")
     gone = table.join(marked, "c").where(F.coalesce("late", F.lit(False)) | (F.struct(*_PLACE) != F.col("first")))
     return scratch.table(gone.groupBy("did", "th").agg(F.collect_set("no").alias("gone")), "gone")
 

@@ -10,7 +10,8 @@ The maximum is over what the model's type calls for.  Unigram: the sum of scores
 merges isn't the one of greatest score, but each prefix's merges end in one certain piece, the one that is stable beside the
 last piece of the prefix before it: undoing the merges of both from the latest back, no merge across their border comes first.
 So the maximum is over stable candidates, of which there is one, and the backpointers give exactly the merges' result.  Units
-with a run of two or more spaces, whose pieces tie in score, and models with other features go through plain merging.
+with a run of two or more spaces, whose pieces tie in score, those of more than 256 characters, which never come in batches, and
+models with other features go through plain merging with a heap.
 
 Defined cases: null text gives null ids and null text; empty text gives no ids; characters without a piece become byte pieces
 where the model has them, else the unknown id; U+2581 decodes to a space, as in the format; repeated rows are encoded alike;
@@ -19,6 +20,7 @@ an empty table gives an empty result.
 
 from __future__ import annotations
 
+import heapq
 import struct
 import zlib
 from collections.abc import Iterator
@@ -38,6 +40,8 @@ NORMAL, UNKNOWN, CONTROL, USER_DEFINED, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 UNIGRAM, BPE = 1, 2
 _BASE, _MUL = U(0x9E3779B97F4A7C15), U(0xD1342543DE82EF95)
 FAR = 1 << 40
+#: Units of more characters go one by one: too few are of equal length to advance together.
+LONG = 256
 _SPLIT = np.zeros(256, bool)
 _SPLIT[32] = True
 
@@ -142,17 +146,38 @@ class PieceModel:
 
     # -- merges -------------------------------------------------------------------------------------------------------
     def merge(self, text: str, limit: float = np.inf) -> list[str]:
-        """Plain merging: the pair of highest score first, the leftmost of equal ones; limit: only merges ranked before it."""
-        parts = list(text)
-        while True:
-            best, at = (limit, 0), -1
-            for k in range(len(parts) - 1):
-                i = self.id.get(parts[k] + parts[k + 1])
-                if i is not None and (r := self._rank[i]) < best[0]:
-                    best, at = (r, k), k
-            if at < 0:
-                return parts
-            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+        """Plain merging: the pair of highest score first, the leftmost of equal ones; limit: only merges ranked before it.
+
+        Pairs wait in a heap, and a part knows its neighbours, so a text of n characters takes n log n steps.
+        """
+        parts: list[str | None] = list(text)
+        n = len(parts)
+        after, ahead = list(range(1, n + 1)), list(range(-1, n - 1))
+        heap: list[tuple[int, int, int]] = []
+
+        def offer(k: int) -> None:
+            if k >= 0 and after[k] < n:
+                both = parts[k] + parts[after[k]]
+                if len(both) <= self.longest and (i := self.id.get(both)) is not None and (r := self._rank[i]) < limit:
+                    heap.append((r, k, len(both))) if not started else heapq.heappush(heap, (r, k, len(both)))
+
+        started = False
+        for k in range(n):
+            offer(k)
+        heapq.heapify(heap)
+        started = True
+        while heap:
+            _, k, size = heapq.heappop(heap)
+            if parts[k] is None or (b := after[k]) >= n or len(parts[k]) + len(parts[b]) != size:
+                continue  # one of the two has been merged since
+            parts[k] += parts[b]
+            parts[b] = None
+            after[k] = after[b]
+            if after[k] < n:
+                ahead[after[k]] = k
+            offer(ahead[k])
+            offer(k)
+        return [p for p in parts if p is not None]
 
     def _merges(self) -> None:
         order = np.argsort(-self.scores, kind="stable")
@@ -270,7 +295,7 @@ class PieceModel:
         out: list[list[int]] = [[]] * len(texts)
         groups: dict[int, list[int]] = {}
         for k, t in enumerate(texts):
-            if self.kind == BPE and (not self.closed or SPACE * 2 in t):
+            if self.kind == BPE and (not self.closed or SPACE * 2 in t or len(t) > LONG):
                 out[k] = self._plain(t)
             else:
                 groups.setdefault(len(t), []).append(k)

@@ -84,24 +84,32 @@ def token_hits(model: ToxicModel, sieve: np.ndarray, w: Words, feats: list[np.nd
 def maximal_segments(at: np.ndarray, score: np.ndarray, drift: float) -> list[tuple[int, int, float]]:
     """All maximal-scoring segments (first and last token, score) of a sequence that scores -drift but at the given places.
 
-    One pass with a stack; only scoring tokens are visited, the runs between them enter as one negative step.
+    One pass with a stack, in linear time: each segment keeps the nearest earlier one whose sum before it is lower, so a search
+    skips what an earlier one has skipped; where there is none, all earlier segments are final.  Only scoring tokens are
+    visited, the runs between them enter as one negative step.
     """
-    stack: list[list[float]] = []  # first, last, sum before, sum at its end
+    done: list[tuple] = []
+    stack: list[tuple] = []  # first, last, sum before, sum at its end, the nearest earlier one with a lower sum before
     total, before = 0.0, -1
     for p, s in zip(at.tolist(), score.tolist(), strict=True):
         total -= drift * (p - before - 1)
-        new = [p, p, total, total + s]
-        total, before = new[3], p
+        first, low, high = p, total, total + s
+        total, before = high, p
+        k = len(stack) - 1
         while True:
-            k = len(stack) - 1
-            while k >= 0 and stack[k][2] >= new[2]:
-                k -= 1
-            if k < 0 or stack[k][3] >= new[3]:
-                stack.append(new)
+            while k >= 0 and stack[k][2] >= low:
+                k = stack[k][4]
+            if k < 0:
+                done += stack
+                stack = [(first, p, low, high, -1)]
                 break
-            new = [stack[k][0], new[1], stack[k][2], new[3]]
+            if stack[k][3] >= high:
+                stack.append((first, p, low, high, k))
+                break
+            first, _, low, _, link = stack[k]
             del stack[k:]
-    return [(int(a), int(b), hi - lo) for a, b, lo, hi in stack]
+            k = link
+    return [(int(a), int(b), hi - lo) for a, b, lo, hi, _ in done + stack]
 
 
 def passages(model: ToxicModel, at: np.ndarray, score: np.ndarray, n: int) -> list[tuple[int, int, float]]:
