@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,9 +16,11 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors and the driver see; a temporary one only where the cluster names none (tests)."""
+    """The folder all executors and the driver see; a temporary one only where a local session names none (tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="llm-scratch-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")
@@ -41,12 +45,30 @@ class Scratch:
         """Remove a table that no later plan reads."""
         self._delete(f"{self.root}/{name}")
 
+    def release(self) -> None:
+        """Shuffle files of steps whose results are written go as soon as the driver's collector finds that nothing refers to them;
+        by itself it may run long after, and a chain of steps would hold the files of all of them."""
+        gc.collect()  # data frames that Python has dropped in a cycle still hold theirs
+        for _ in range(2):  # the second round finds what the listeners of the last step have let go
+            self.spark.sparkContext._jvm.System.gc()
+            time.sleep(0.3)
+
     def _delete(self, path: str) -> None:
         jvm, jsc = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc
         target = jvm.org.apache.hadoop.fs.Path(path)
         target.getFileSystem(jsc.hadoopConfiguration()).delete(target, True)
 
 
+def packed(df: DataFrame, **columns: F.Column) -> DataFrame:
+    """Each row as one column, row, beside the given ones: names of the input can't clash with inner ones."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("row"), *[c.alias(n) for n, c in columns.items()])
+
+
+def unpacked(df: DataFrame) -> list[F.Column]:
+    """The columns that packed put into row."""
+    return [F.col("row").getField(c).alias(c) for c in df.schema["row"].dataType.names]
+
+
 def free_name(df: DataFrame, stem: str) -> str:
     """A column name that the input, compared without case, does not hold."""
     taken, name, k = {c.lower() for c in df.columns}, stem, 0
@@ -58,5 +80,5 @@ def free_name(df: DataFrame, stem: str) -> str:
 
 def seeded_hex(seed: int, *cols) -> F.Column:
     """Hexadecimal seeded hash of the columns; the same on every run and in any SQL engine with md5."""
-    parts = [F.coalesce(F.col(c).cast("string") if isinstance(c, str) else c.cast("string"), F.lit("")) for c in cols]
+    parts = [F.coalesce(F.col(f"`{c}`").cast("string") if isinstance(c, str) else c.cast("string"), F.lit("")) for c in cols]
     return F.md5(F.concat_ws(":", F.lit(str(seed)), *parts))
