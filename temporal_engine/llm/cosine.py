@@ -1,8 +1,10 @@
 """Operator 7: near-duplicate embeddings by PCA-ordered tiled comparison.
 
-Equal vectors of a label are one class with a count.  Classes are sorted by label and leading principal component and cut
-into tiles; a tile holds its vectors and the range of each leading component.  Two tiles of a label are compared unless their
-ranges alone keep every pair apart.  In a comparison, products of the leading components are summed first; what the other
+Equal vectors of a label are one class with a count.  Classes of a label are cut into tiles along the leading principal
+component, by a histogram of it, so that tiles are alike in size however the rows are dealt; a tile holds its vectors and the
+range of each leading component.  Tiles of a label meet by slabs of the first component as wide as two near vectors can be
+apart, and are compared unless their ranges alone keep every pair apart.  A task compares a tile with a run of partners.  In a
+comparison, products of the leading components are summed first; what the other
 components can add is at most the product of the suffix norms, so pairs that cannot reach the threshold stop there, and the
 rest go on by further components.  Pairs that remain are decided by the cosine of the original vectors in double precision.
 
@@ -16,18 +18,19 @@ own under one id; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .components import connected
 from .shared import Scratch, load
 
-TILE, LEAD, STEP = 1024, 8, 16
+TILE, LEAD, STEP, RUN, CELLS = 1024, 8, 16, 32, 2048
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -69,52 +72,39 @@ def principal_axes(classes: DataFrame) -> dict[int, np.ndarray]:
     return {int(r.dim): np.linalg.eigh(np.frombuffer(r.m).reshape(r.dim, r.dim))[1][:, ::-1] for r in m.toLocalIterator()}
 
 
-def _cut_tiles(axes: dict[int, np.ndarray]):
-    kinds = ["tile", "group", "n", "lo", "hi", "ids", "many", "vectors", "dim"]
+def _boxes(axes: dict[int, np.ndarray]):
+    """Members of each tile -> its vectors in one value, with the range of each leading component."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+        for batch in batches:
+            columns = [[] for _ in range(6)]
+            for r in range(batch.num_rows):
+                dim, members = batch.column(1)[r].as_py(), batch.column(2)[r].values
+                x = np.asarray(members.field("embedding").flatten(), np.float64).reshape(-1, dim)
+                y = unit(x) @ axes[dim][:, :LEAD]
+                y = np.pad(y, ((0, 0), (0, LEAD - y.shape[1])))
+                ids, many = (np.asarray(members.field(k)) for k in ("rep", "many"))
+                for c, v in zip(columns, (y.min(0).tolist(), y.max(0).tolist(), ids.tobytes(), many.tobytes(), x.tobytes(), dim), strict=True):
+                    c.append(v)
+            kinds = [pa.list_(pa.float64())] * 2 + [pa.binary()] * 3 + [pa.int32()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(columns, kinds, strict=True))], ["label", "lo", "hi", "ids", "many", "vectors", "dim"])
 
-        base, no = TaskContext.get().partitionId() << 32, 0
-        held: list[tuple] = []
-        rows, group = 0, None
+    return run
 
-        def close() -> pa.RecordBatch:
-            ids, many, x = (np.concatenate(c) for c in zip(*held, strict=True))
-            y = unit(x) @ axes[x.shape[1]][:, :LEAD]
-            y = np.pad(y, ((0, 0), (0, LEAD - y.shape[1])))
-            values = [base + no, group, len(ids), y.min(0).tolist(), y.max(0).tolist(), ids.tobytes(), many.tobytes(), x.tobytes(), x.shape[1]]
-            types = [pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.float64()), pa.list_(pa.float64()), pa.binary(), pa.binary(), pa.binary(), pa.int32()]
-            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, types, strict=True)], kinds)
 
-        for batch in batches:
-            groups = np.asarray(batch.column(0))
-            edges = np.flatnonzero(np.diff(groups)) + 1
-            for a, b in zip([0, *edges], [*edges, len(groups)], strict=True):
-                if b == a:
-                    continue
-                if group is not None and groups[a] != group and rows:
-                    yield close()
-                    held, rows, no = [], 0, no + 1
-                group = int(groups[a])
-                while a < b:
-                    take = min(b - a, TILE - rows)
-                    s = slice(a, a + take)
-                    held.append((np.asarray(batch.column(1))[s], np.asarray(batch.column(2))[s], _matrix(batch.column(3).slice(a, take))))
-                    rows, a = rows + take, a + take
-                    if rows == TILE:
-                        yield close()
-                        held, rows, no = [], 0, no + 1
-        if rows:
-            yield close()
+class _Side:
+    """A tile's vectors with what comparisons need of them."""
 
-    return run
+    def __init__(self, ids: bytes, many: bytes, vectors: bytes, dim: int, axes: dict[int, np.ndarray]):
+        self.ids, self.many = np.frombuffer(ids, np.int64), np.frombuffer(many, np.int64)
+        self.x = np.frombuffer(vectors, np.float64).reshape(-1, dim)
+        self.u = unit(self.x)
+        self.p = self.u @ axes[dim]
 
 
-def links_between(x: np.ndarray, y: np.ndarray, axes: np.ndarray, threshold: float, same: bool) -> np.ndarray:
-    """Which rows of x and y have a cosine of at least the threshold (of a tile with itself: the half above the diagonal)."""
-    ux, uy = unit(x), unit(y)
-    px, py = ux @ axes, uy @ axes
+def links_between(a: _Side, b: _Side, threshold: float, same: bool) -> np.ndarray:
+    """Which vectors of a and b have a cosine of at least the threshold (of a tile with itself: the half above the diagonal)."""
+    x, y, ux, uy, px, py = a.x, b.x, a.u, b.u, a.p, b.p
     d, slack = px.shape[1], 1e-9
     rest = lambda p, k: np.sqrt(np.maximum((p[:, k:] ** 2).sum(1), 0))
     k = min(STEP, d)
@@ -143,42 +133,81 @@ def links_between(x: np.ndarray, y: np.ndarray, axes: np.ndarray, threshold: flo
     return out
 
 
+def _linked(a: _Side, b: _Side, hit: np.ndarray, same: bool) -> pa.RecordBatch:
+    """Of each linked class: how many vectors it links here, and the smallest class it is joined to within the two tiles."""
+    if same:
+        hit = hit | hit.T
+        ids, many = a.ids, (hit * a.many[None, :]).sum(1)
+        linked, ways = hit.any(1), [(hit, np.arange(len(a.ids)), np.arange(len(a.ids)))]
+    else:
+        ids = np.concatenate([a.ids, b.ids])
+        many = np.concatenate([(hit * b.many[None, :]).sum(1), (hit * a.many[:, None]).sum(0)])
+        linked = np.concatenate([hit.any(1), hit.any(0)])
+        left, right = np.arange(len(a.ids)), len(a.ids) + np.arange(len(b.ids))
+        ways = [(hit, left, right), (hit.T, right, left)]
+    root = ids.copy()
+    while True:
+        was = root.copy()
+        for h, to, of in ways:
+            some = h.any(1)
+            low = np.where(h[some], root[of][None, :], np.iinfo(np.int64).max).min(1)
+            root[to[some]] = np.minimum(root[to[some]], low)
+        if (root == was).all():
+            break
+    return pa.RecordBatch.from_arrays([pa.array(ids[linked]), pa.array(many[linked]), pa.array(root[linked])], ["rep", "links", "root"])
+
+
 def _compare(axes: dict[int, np.ndarray], threshold: float):
+    """Rows of a run, sorted: first the tile itself, then its partners."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = None
         for batch in batches:
             for r in range(batch.num_rows):
-                dim = batch.column("dim")[r].as_py()
-                tile = [tuple(np.frombuffer(batch.column(f"{c}{k}")[r].as_py(), t) for c, t in (("ids", np.int64), ("many", np.int64), ("vectors", np.float64))) for k in "ab"]
-                (ia, ma, xa), (ib, mb, xb) = tile
-                same = batch.column("ta")[r].as_py() == batch.column("tb")[r].as_py()
-                hit = links_between(xa.reshape(-1, dim), xb.reshape(-1, dim), axes[dim], threshold, same)
-                if not hit.any():
+                ta, _, tb, dim, ids, many, vectors = (c[r].as_py() for c in batch.columns)
+                side = _Side(ids, many, vectors, dim, axes)
+                if tb is None:
+                    own = side
                     continue
-                if same:
-                    hit |= hit.T
-                    ids, many, root = ia, (hit * ma[None, :]).sum(1), ia.copy()
-                    linked = hit.any(1)
-                    rows = [(hit, np.arange(len(ia)), np.arange(len(ia)))]
-                else:
-                    ids = np.concatenate([ia, ib])
-                    many = np.concatenate([(hit * mb[None, :]).sum(1), (hit * ma[:, None]).sum(0)])
-                    linked = np.concatenate([hit.any(1), hit.any(0)])
-                    root = ids.copy()
-                    left, right = np.arange(len(ia)), len(ia) + np.arange(len(ib))
-                    rows = [(hit, left, right), (hit.T, right, left)]
-                while True:
-                    was = root.copy()
-                    for h, to, of in rows:
-                        some = h.any(1)
-                        low = np.where(h[some], root[of][None, :], np.iinfo(np.int64).max).min(1)
-                        root[to[some]] = np.minimum(root[to[some]], low)
-                    if (root == was).all():
-                        break
-                yield pa.RecordBatch.from_arrays([pa.array(ids[linked]), pa.array(many[linked]), pa.array(root[linked])], ["rep", "links", "root"])
+                hit = links_between(own, side, threshold, ta == tb)
+                if hit.any():
+                    yield _linked(own, side, hit, ta == tb)
 
     return run
 
 
+def _tiles(classes: DataFrame, axes: dict[int, np.ndarray], scratch: Scratch) -> DataFrame:
+    """Cells of the first component, a row of counts for each, are put into tiles in order; a cell with more rows than a tile is split by a hash."""
+    lead = F.lit(0.0)
+    for d, a in axes.items():
+        dot = F.aggregate(F.zip_with("embedding", F.array(*[F.lit(float(x)) for x in a[:, 0]]), lambda p, q: p.cast("double") * q), F.lit(0.0), lambda s, x: s + x)
+        size = F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")))
+        lead = F.when(F.col("dim") == d, dot / size).otherwise(lead)
+    placed = classes.withColumn("cell", F.coalesce(F.floor(F.least(F.greatest(lead, F.lit(-1.0)), F.lit(1.0)) * CELLS), F.lit(0)).cast("int"))
+    keys = ["label", "dim", "cell"]
+    cells = placed.groupBy(*keys).agg(F.count(F.lit(1)).alias("size"))
+    before = F.sum("size").over(Window.partitionBy("label", "dim").orderBy("cell").rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("size")
+    cells = cells.select(*keys, F.floor(before / TILE).alias("tile"), F.ceil(F.col("size") / TILE).alias("parts"))
+    dealt = placed.join(cells, keys).withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")))
+    grouped = dealt.groupBy("label", "dim", "tile", "part").agg(F.collect_list(F.struct("rep", "many", "embedding")).alias("members"))
+    kind = classes.schema["label"].dataType.simpleString()
+    boxes = grouped.select("label", "dim", "members").mapInArrow(_boxes(axes), f"label {kind}, lo array<double>, hi array<double>, ids binary, many binary, vectors binary, dim int")
+    return scratch.table(boxes.withColumn("tile", F.monotonically_increasing_id()), "tiles")
+
+
+def _partners(tiles: DataFrame, threshold: float) -> DataFrame:
+    """Pairs of tiles (ta, tb), once each, that may hold linked vectors."""
+    reach = 2 - 2 * threshold + 1e-9  # squared distance of two unit vectors
+    slab = max(math.sqrt(max(reach, 0.0)), 1e-3)
+    first, last = F.floor(F.col("lo")[0] / slab), F.floor(F.col("hi")[0] / slab)
+    x = tiles.select("label", "dim", F.explode(F.sequence(first, last)).alias("slab"), first.alias("fa"), F.col("tile").alias("ta"), F.col("lo").alias("loa"), F.col("hi").alias("hia"))
+    y = tiles.select("label", "dim", F.explode(F.sequence(first - 1, last + 1)).alias("slab"), (first - 1).alias("fb"), F.col("tile").alias("tb"), F.col("lo").alias("lob"), F.col("hi").alias("hib"))
+    gaps = [F.greatest(F.lit(0.0), F.col("loa")[i] - F.col("hib")[i], F.col("lob")[i] - F.col("hia")[i]) for i in range(LEAD)]
+    apart = sum((g * g for g in gaps), F.lit(0.0))
+    once = F.col("slab") == F.greatest("fa", "fb")
+    return x.join(y, ["label", "dim", "slab"]).where((F.col("ta") <= F.col("tb")) & once & (apart <= reach)).select("ta", "tb")
+
+
 def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
     """vectors -> (vec_id, n_links, component_id, kept), a row for each row."""
     spark = vectors.sparkSession
@@ -188,26 +217,19 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id
     fine = fine & F.forall("embedding", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("embedding", lambda x: x != 0)
     v = v.withColumn("fine", F.coalesce(fine, F.lit(False)))
     classes = v.where("fine").groupBy("label", "embedding").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("many"))
-    classes = scratch.table(classes.withColumn("group", F.xxhash64("label", F.size("embedding"))), "classes")
+    classes = scratch.table(classes.withColumn("dim", F.size("embedding")), "classes")
     axes = principal_axes(classes)
     if not axes:
         return v.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
-    first = {d: a[:, 0].tolist() for d, a in axes.items()}
-    lead = F.lit(0.0)
-    for d, a in first.items():
-        dot = F.aggregate(F.zip_with("embedding", F.array(*[F.lit(float(x)) for x in a]), lambda p, q: p.cast("double") * q), F.lit(0.0), lambda s, x: s + x)
-        size = F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")))
-        lead = F.when(F.size("embedding") == d, dot / size).otherwise(lead)
-    order = ["group", "at", "rep"]
-    sorted_ = classes.withColumn("at", lead).repartitionByRange(*order).sortWithinPartitions(*order)
-    wide = sorted_.select("group", "rep", "many", F.col("embedding").cast("array<double>").alias("embedding"))
-    tiles = scratch.table(wide.mapInArrow(_cut_tiles(axes), "tile long, group long, n long, lo array<double>, hi array<double>, ids binary, many binary, vectors binary, dim int"), "tiles")
-    box = lambda s: tiles.select("group", F.col("tile").alias(f"t{s}"), F.col("lo").alias(f"lo{s}"), F.col("hi").alias(f"hi{s}"))
-    gaps = [F.greatest(F.lit(0.0), F.col("loa")[i] - F.col("hib")[i], F.col("lob")[i] - F.col("hia")[i]) for i in range(LEAD)]
-    apart = sum((g * g for g in gaps), F.lit(0.0))
-    pairs = box("a").join(box("b"), "group").where("ta <= tb").where(apart <= 2 - 2 * threshold + 1e-9).select("ta", "tb")
-    side = lambda s: tiles.select(F.col("tile").alias(f"t{s}"), *[F.col(c).alias(f"{c}{s}") for c in ("ids", "many", "vectors")], *(["dim"] if s == "a" else []))
-    found = scratch.table(pairs.join(side("a"), "ta").join(side("b"), "tb").mapInArrow(_compare(axes, threshold), "rep long, links long, root long"), "found")
+    tiles = _tiles(classes, axes, scratch)
+    pairs = scratch.table(_partners(tiles, threshold), "pairs")
+    runs = pairs.groupBy("ta").agg(F.ceil(F.count(F.lit(1)) / RUN).alias("runs"))
+    pairs = pairs.join(runs, "ta").select("ta", F.pmod(F.xxhash64("tb"), F.col("runs")).alias("run"), "tb")
+    data = ["dim", "ids", "many", "vectors"]
+    others = pairs.join(tiles.select(F.col("tile").alias("tb"), *data), "tb").select("ta", "run", "tb", *data)
+    own = pairs.select("ta", "run").distinct().join(tiles.select(F.col("tile").alias("ta"), *data), "ta").select("ta", "run", F.lit(None).cast("long").alias("tb"), *data)
+    rows = own.union(others).repartition("ta", "run").sortWithinPartitions("ta", "run", F.col("tb").asc_nulls_first())
+    found = scratch.table(rows.mapInArrow(_compare(axes, threshold), "rep long, links long, root long"), "found")
     sums = found.groupBy("rep").agg(F.sum("links").alias("links"))
     label_of = connected(found.where("rep <> root").select(F.col("rep").alias("a"), F.col("root").alias("b")), scratch, "components")
     facts = classes.join(sums, "rep", "left").join(label_of, F.col("rep") == F.col("node"), "left")
