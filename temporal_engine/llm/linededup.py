@@ -2,15 +2,19 @@
 
 A line's tokens are its distinct lower-cased words.  Lines with equal token sets are one class.  A class's tokens are ordered
 by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed.  Classes that meet in a
-prefix token are candidates if their sizes, maps of 64 bits of their sets, and the places of the tokens they meet in leave room
-for the similarity.  Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line goes if an earlier
-line, in the order of doc_id, text and line number, has a similarity of at least the threshold; the first of each class stays
-unless an earlier class is near.
+prefix token are candidates if their sizes, bit maps of their sets, and the places of the tokens they meet in leave room for
+the similarity.  Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line
+goes if an earlier line, in the order of doc_id, text and line number, has a similarity of at least the threshold; the first of
+each class stays unless an earlier class is near.
+
+Near copies of one line, however many, are not paired with each other: among the classes that share a token of more than WARM
+occurrences, each first meets the earliest one, and those that are near it are decided.  Only classes that are still open then
+meet all others.
 
 Texts are cut into words once.  Up to the candidates, a token is 32 bits of its hash: two tokens of a line that fall together
-are both kept, so common tokens stay common and the filters stay safe.  Rarity is counted over all lines in a million hash
-buckets, a table of fixed size; any order of tokens gives right results, rarer ones first give few candidates.  A token that
-holds more than one in HOT of all tokens meets only classes of its own and the next smaller band of sizes, so no frequent word
+are both kept, so common tokens stay common and the filters stay safe.  Rarity is counted over all lines in 262,144
+hash buckets, a table of fixed size; any order of tokens gives right results, rarer ones first give few candidates.  A token that
+holds more than one in HOT of all tokens meets only classes of its own and the neighbouring bands of sizes, so no frequent word
 brings all its classes together.  Where a table must be cut down to rows that take part in something, a bit map of fixed size
 drops most of the others before the shuffle, and a join decides.
 
@@ -29,7 +33,8 @@ from pyspark.sql import functions as F
 
 from .shared import Scratch, free_name, load
 
-BUCKETS, CHUNK, SIEVE_WORDS, HOT = 1 << 20, 1 << 12, 1 << 17, 1 << 14
+BUCKETS, CHUNK, SIEVE_WORDS = 1 << 18, 1 << 12, 1 << 17
+HOT, WARM, WIDE = 1 << 10, 1 << 10, 64
 LAST = (1 << 63) - 1
 _SPACES = r"[\x09-\x0D\x20]+"
 _PLACE = ["did", "th", "no"]
@@ -52,13 +57,15 @@ def _texts(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.coalesce(F.col(f"`{key}`").cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(f"`{text}`").alias("th"), F.col(f"`{text}`").alias("text"))
 
 
-def bit_map(tokens: str) -> Column:
-    """64 bits of a token set."""
-    return F.aggregate(tokens, F.lit(0).cast("long"), lambda s, t: s.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), t.bitwiseAND(63))))
+def bit_map(tokens: str, word: int | None = None) -> Column:
+    """64 bits of a token set; word: of its tokens with that seventh bit only."""
+    bit = lambda t: F.call_function("shiftleft", F.lit(1).cast("long"), t.bitwiseAND(63))
+    own = (lambda t: bit(t)) if word is None else (lambda t: F.when(t.bitwiseAND(64) == 64 * word, bit(t)).otherwise(F.lit(0).cast("long")))
+    return F.aggregate(tokens, F.lit(0).cast("long"), lambda s, t: s.bitwiseOR(own(t)))
 
 
 def _levels(lines: DataFrame) -> tuple[list[int], int]:
-    """For each bucket twice the logarithm of its number of tokens, and the level from which a token is hot.
+    """For each bucket twice the logarithm of its number of tokens, and the number of all.
 
     A table of fixed size, whatever the input; it comes to the driver as a text of one character a bucket.
     """
@@ -70,8 +77,11 @@ def _levels(lines: DataFrame) -> tuple[list[int], int]:
     chunk = F.floor(F.col("b") / CHUNK).alias("chunk")
     rows = every.groupBy(chunk).agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("b", F.char(level + 33).alias("v")))), lambda x: x["v"]), "").alias("v"), F.sum("c").alias("c")).collect()
     found = {r["chunk"]: [ord(v) - 33 for v in r["v"]] for r in rows}
-    total = sum(r["c"] or 0 for r in rows)
-    return [v for k in sorted(found) for v in found[k]], max(1, math.floor(2 * math.log2(total / HOT + 1)))
+    return [v for k in sorted(found) for v in found[k]], sum(r["c"] or 0 for r in rows)
+
+
+def _level(count: float) -> int:
+    return max(1, math.floor(2 * math.log2(count + 1)))
 
 
 def _sieve(keys: DataFrame, *columns: str) -> DataFrame:
@@ -90,51 +100,103 @@ def _in_sieve(table: DataFrame, *columns) -> Column:
 
 
 def _classes(table: DataFrame, percent: int) -> DataFrame:
-    """id, c, first (place of its first line), n, prefix (rarest first), cold (how many of these are not hot), b (bit map)."""
-    levels, hot = _levels(table)
+    """id, c, first (place of its first line), n, b0 and b1 (bit map), prefix (rarest first), rare and cold (how many of its tokens
+    are not warm, and not hot)."""
+    levels, total = _levels(table)
     stored = F.split(F.lit(",".join(map(str, levels))), ",").cast("array<tinyint>")
     rank = F.transform("tok", lambda t: F.shiftleft(F.coalesce(F.get(stored, t.bitwiseAND(BUCKETS - 1)), F.lit(0).cast("tinyint")).cast("long"), 32).bitwiseOR(t.cast("long").bitwiseAND(0xFFFFFFFF)))
-    ranked = table.where("n > 0").select(*_PLACE, "c", "n", bit_map("tok").alias("b"), F.sort_array(rank).alias("r"))
+    # sets of more than WIDE tokens have two words, the first for tokens whose seventh bit is 0
+    b0 = F.when(F.col("n") > WIDE, bit_map("tok", 0)).otherwise(bit_map("tok"))
+    b1 = F.when(F.col("n") > WIDE, bit_map("tok", 1)).otherwise(F.lit(0).cast("long"))
+    ranked = table.where("n > 0").select(*_PLACE, "c", "n", b0.alias("b0"), b1.alias("b1"), F.sort_array(rank).alias("r"))
     # sets so small that no other set can reach the similarity need no prefix
     size = F.expr(f"case when {percent} * (n + 1) <= 100 * n then n - ({percent} * n + 99) div 100 + 1 else 0 end").cast("int")
-    ranked = ranked.select(*_PLACE, "c", "n", "b", F.slice("r", F.lit(1), size).alias("r"))
+    ranked = ranked.select(*_PLACE, "c", "n", "b0", "b1", F.slice("r", F.lit(1), size).alias("r"))
     low = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
-    cold = F.size(F.filter("r", lambda x: x < (hot << 32)))
-    ranked = ranked.select(F.struct(*_PLACE).alias("place"), "c", "n", "b", F.transform("r", low).alias("prefix"), cold.alias("cold"))
-    classes = ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "prefix", "cold", "b")])
+    below = lambda level: F.size(F.filter("r", lambda x: x < (level << 32)))
+    ranked = ranked.select(F.struct(*_PLACE).alias("place"), "c", "n", "b0", "b1", F.transform("r", low).alias("prefix"), below(_level(WARM)).alias("rare"), below(_level(total / HOT)).alias("cold"))
+    classes = ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "b0", "b1", "prefix", "rare", "cold")])
     return classes.withColumn("id", F.monotonically_increasing_id())
 
 
-def _candidates(classes: DataFrame, percent: int) -> DataFrame:
-    """Pairs of classes (c, d), by their numbers, that may be near, each once.
+def _band(percent: int) -> Column:
+    """Bands of sizes: two sets of which one has less than percent of the other's size are at least two apart."""
+    return F.floor(F.log("n") / (math.log(100 / min(percent, 99)) * (1 + 1e-9))).cast("long") + 1
 
-    A row of the index is four numbers, as it is what the join shuffles most: token and band, class, bit map, and in one number
-    from the highest bit down the token's place (15 bits, later ones count as the last of these, which is safe), the set's size
-    (47) and whether the band is the class's own (1).
-    """
-    indexed = classes.where("size(prefix) > 0")
-    band = F.floor(F.log("n") / (math.log(100 / min(percent, 99)) * (1 + 1e-9))).cast("long") + 1
-    key = lambda k: F.shiftleft(F.col("t").cast("long"), 8).bitwiseOR(k)
-    sizes = lambda own: F.shiftleft(F.least("at", F.lit((1 << 15) - 1)).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("n").cast("long"), 1) + own)
-    index = indexed.select("id", "b", "n", F.when(F.col("cold") < F.size("prefix"), band).alias("band"), "cold", F.posexplode("prefix").alias("at", "t"))
-    index = index.select(key(F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(0)).alias("t"), "id", "b", sizes(1).alias("z"))
-    # hot tokens are also found by the next larger band
-    hot = indexed.where("cold < size(prefix)").select("id", "b", "n", (band + 1).alias("band"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= cold")
-    index = index.union(hot.select(key(F.col("band")).alias("t"), "id", "b", sizes(0).alias("z")))
-    x, y = index.toDF("t", "c", "b", "zx"), index.toDF("t", "d", "e", "zy")
-    n, m = (f"shiftright({z} & {(1 << 48) - 1}, 1)" for z in ("zx", "zy"))
+
+def _key(k: Column) -> Column:
+    """A token, and the band where it is hot."""
+    return F.shiftleft(F.col("t").cast("long"), 8).bitwiseOR(k)
+
+
+def _room(percent: int, n: str, m: str) -> tuple[str, str]:
+    """Conditions: what sets of sizes n and m must have in common, and whether sizes and bit maps (b0, b1 and e0, e1) allow it."""
     # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
     need = f"(({percent} * ({n} + {m}) + {99 + percent}) div {100 + percent})"
-    # a bit that only one map has is a token that only one set has
-    room = f"{percent} * greatest({n}, {m}) <= 100 * least({n}, {m}) and least({n} - bit_count(b & ~e), {m} - bit_count(e & ~b)) >= {need}"
-    once = f"zx & 1 = 1 and c <> d and (zy & 1 = 0 or {n} < {m} or ({n} = {m} and c < d))"
-    pairs = x.join(y, "t").where(once).where(room)
-    # all common tokens up to the last that the prefixes share are met; behind it, at most what is left of either set is common
-    left = F.expr(f"least({n} - shiftright(zx, 48), {m} - shiftright(zy, 48)) - 1 - {need}")
-    pairs = pairs.select(F.least("c", "d").alias("c"), F.greatest("c", "d").alias("d"), left.alias("left"))
+    # a bit that only one map has is a token that only one set has; maps of one word and of two meet as one word
+    two = f"least({n} - bit_count(b0 & ~e0) - bit_count(b1 & ~e1), {m} - bit_count(e0 & ~b0) - bit_count(e1 & ~b1))"
+    one = f"least({n} - bit_count((b0 | b1) & ~(e0 | e1)), {m} - bit_count((e0 | e1) & ~(b0 | b1)))"
+    return need, f"{percent} * greatest({n}, {m}) <= 100 * least({n}, {m}) and case when least({n}, {m}) > {WIDE} then {two} else {one} end >= {need}"
+
+
+def _with_earliest(classes: DataFrame, percent: int) -> DataFrame:
+    """Pairs (c, d) of a class and the earliest one that it shares a warm token with, if they may be near."""
+    warm = classes.where("size(prefix) > rare").select("id", "first", "n", "b0", "b1", "rare", F.when(F.col("cold") < F.size("prefix"), _band(percent)).alias("band"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= rare")
+    rows = warm.select(_key(F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(0)).alias("t"), "id", "first", "n", "b0", "b1")
+    lead = rows.groupBy("t").agg(F.min(F.struct("first", "id", "n", "b0", "b1")).alias("l"))
+    lead = lead.select(F.col("t").alias("lt"), F.col("l.id").alias("d"), F.col("l.n").alias("m"), F.col("l.b0").alias("e0"), F.col("l.b1").alias("e1"))
+    pairs = rows.drop("first").join(lead, F.col("t") == F.col("lt")).where(F.col("id") != F.col("d")).where(_room(percent, "n", "m")[1])
+    return pairs.select(F.col("id").alias("c"), "d").distinct()
+
+
+def _candidates(classes: DataFrame, late: DataFrame, percent: int) -> DataFrame:
+    """Pairs of classes (c, d), by their numbers, that may be near, each once; c is still open.
+
+    A row of the index is five numbers, as it is what the join shuffles most: token and band, class, bit map, and in one number
+    from the highest bit down the token's place (15 bits, later ones count as the last of these, which is safe), the set's size
+    (45), whether the class is late (1), and the band that the row stands in: its own, the next larger, the next smaller (2).
+    """
+    indexed = classes.where("size(prefix) > 0").join(late.select(F.col("c").alias("id"), F.lit(4).alias("late")), "id", "left")
+    indexed = indexed.select("id", "n", "b0", "b1", "prefix", "cold", F.coalesce("late", F.lit(0)).alias("late"), F.when(F.col("cold") < F.size("prefix"), _band(percent)).alias("band"))
+    sizes = lambda role: F.shiftleft(F.least("at", F.lit((1 << 15) - 1)).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("n").cast("long"), 3) + F.col("late") + role)
+    hot = F.col("at") >= F.col("cold")
+
+    def rows(df: DataFrame) -> DataFrame:
+        each = df.select("id", "n", "b0", "b1", "cold", "late", "band", F.posexplode("prefix").alias("at", "t"))
+        return each.select(_key(F.when(hot, F.col("band")).otherwise(0)).alias("t"), "id", "b0", "b1", sizes(0).alias("z"))
+
+    near = indexed.where("cold < size(prefix)").select("id", "n", "b0", "b1", "cold", "late", "band", F.posexplode("prefix").alias("at", "t")).where(hot)
+    up = near.select(_key(F.col("band") + 1).alias("t"), "id", "b0", "b1", sizes(1).alias("z"))
+    down = near.where("late = 4").select(_key(F.col("band") - 1).alias("t"), "id", "b0", "b1", sizes(2).alias("z"))
+    x = rows(indexed.where("late = 0")).toDF("t", "c", "b0", "b1", "zx")
+    y = rows(indexed).union(up).union(down).toDF("t", "d", "e0", "e1", "zy")
+    n, m = (f"shiftright({z} & {(1 << 48) - 1}, 3)" for z in ("zx", "zy"))
+    need, room = _room(percent, n, m)
+    # two open classes of one band meet twice, and count once; those of neighbouring bands meet where the larger is
+    pairs = x.join(y, "t").where("c <> d and case when zy & 7 = 0 then c < d else true end").where(room)
+    # all common tokens up to the last that the prefixes share are met; behind it, at most what is left of either set is common,
+    # and of what is left, nothing of the prefix that ends at the rarer token
+    rest = lambda v: f"(({percent} * {v} + 99) div 100 - 1)"
+    left = F.expr(f"least({n} - shiftright(zx, 48) - 1, {m} - shiftright(zy, 48) - 1, greatest({rest(n)}, {rest(m)})) - {need}")
+    pairs = pairs.select("c", "d", left.alias("left"))
     return pairs.groupBy("c", "d").agg(F.count(F.lit(1)).alias("met"), F.min("left").alias("left")).where("met + left >= 0").select("c", "d")
 
 
+def _later(pairs: DataFrame, classes: DataFrame, texts: DataFrame, scratch: Scratch, name: str, percent: int) -> DataFrame:
+    """c: the later class of each pair that is near by the full token sets."""
+    ends = pairs.select("c").union(pairs.select("d")).distinct()
+    wanted = scratch.table(classes.select(F.col("id").alias("c"), "first.*").join(ends, "c"), f"{name}_wanted")
+    some = scratch.table(_sieve(wanted, *_PLACE), f"{name}_bits")
+    found = texts.select("did", "th", F.posexplode(F.split("text", "\n")).alias("no", "line")).where(_in_sieve(some, *_PLACE))
+    sets = found.join(wanted, _PLACE).dropDuplicates(["c"]).select("c", F.struct(*_PLACE).alias("f"), _hashes(F.lower("line")).alias("h"))
+    sets = scratch.table(sets, f"{name}_sets")
+    both = pairs.join(sets, "c").join(sets.toDF("d", "g", "k"), "d").select("c", "d", "f", "g", F.size("h").alias("n"), F.size("k").alias("m"), F.size(F.array_intersect("h", "k")).alias("common"))
+    near = both.where(f"100 * common >= {percent} * (n + m - common)")
+    out = scratch.table(near.select(F.when(F.col("f") > F.col("g"), F.col("c")).otherwise(F.col("d")).alias("c")).distinct(), name)
+    scratch.release()
+    return out
+
+
 def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
     """did, th, gone: the numbers of each document's lines that have an earlier match."""
     spark = docs.sparkSession
@@ -147,17 +209,12 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     classes = scratch.table(_classes(cut, percent), "classes")
     table = scratch.table(cut.where("n > 0").select(*_PLACE, "c"), "lines")
     scratch.drop("tokens")
-    pairs = scratch.table(_candidates(classes, percent), "pairs")
-    ends = pairs.select("c").union(pairs.select("d")).distinct()
-    wanted = scratch.table(classes.select(F.col("id").alias("c"), "first.*").join(ends, "c"), "wanted")
-    some = scratch.table(_sieve(wanted, *_PLACE), "wanted_bits")
-    found = texts.select("did", "th", F.posexplode(F.split("text", "\n")).alias("no", "line")).where(_in_sieve(some, *_PLACE))
-    sets = found.join(wanted, _PLACE).dropDuplicates(["c"]).select("c", F.struct(*_PLACE).alias("f"), _hashes(F.lower("line")).alias("h"))
-    sets = scratch.table(sets, "sets")
-    both = pairs.join(sets, "c").join(sets.toDF("d", "g", "k"), "d").select("c", "d", "f", "g", F.size("h").alias("n"), F.size("k").alias("m"), F.size(F.array_intersect("h", "k")).alias("common"))
-    near = both.where(f"100 * common >= {percent} * (n + m - common)")
-    later = scratch.table(near.select(F.when(F.col("f") > F.col("g"), F.col("c")).otherwise(F.col("d")).alias("c")).distinct(), "later")
-    marked = classes.join(later.select(F.col("c").alias("id"), F.lit(True).alias("late")), "id", "left").select("c", "first", "late")
+    scratch.release()
+    late = _later(scratch.table(_with_earliest(classes, percent), "first_pairs"), classes, texts, scratch, "first_late", percent)
+    pairs = scratch.table(_candidates(classes, late, percent), "pairs")
+    scratch.release()
+    late = late.union(_later(pairs, classes, texts, scratch, "late", percent)).distinct()
+    marked = classes.join(late.select(F.col("c").alias("id"), F.lit(True).alias("late")), "id", "left").select("c", "first", "late")
     gone = table.join(marked, "c").where(F.coalesce("late", F.lit(False)) | (F.struct(*_PLACE) != F.col("first")))
     return scratch.table(gone.groupBy("did", "th").agg(F.collect_set("no").alias("gone")), "gone")
 
