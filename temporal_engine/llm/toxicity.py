@@ -176,10 +176,11 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 20000, label: str =
     """labels(key, label): the rows that may be learned from; at most max_rows of them are, the first by a hash of the key."""
     from .shared import Scratch
 
-    ids = labels.select(F.col(key).alias("l_id"), F.col(label).cast("int").alias("y")).where("l_id is not null and y in (0, 1)").groupBy("l_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("l_id"), "l_id").limit(max_rows)
+    ids = labels.select(F.col(f"`{key}`").alias("l_id"), F.col(f"`{label}`").cast("int").alias("y")).where("l_id is not null and y in (0, 1)").groupBy("l_id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("l_id"), "l_id").limit(max_rows)
     scratch = Scratch(docs.sparkSession, "toxicity")
     # bounded by max_rows, so the ids may be broadcast
-    sample = docs.join(F.broadcast(ids), F.col(key) == F.col("l_id")).select("y", text)
+    texts = docs.select(F.col(f"`{key}`").alias("d_id"), F.col(f"`{text}`").alias("text"))
+    sample = texts.join(F.broadcast(ids), F.col("d_id") == F.col("l_id")).select("y", "text")
     seen = scratch.table(sample.mapInArrow(_document_features, "y int, f array<long>"), "features")
     n0, n1 = (int(x or 0) for x in seen.agg(F.sum(1 - F.col("y")), F.sum("y")).first())
     if not n0 or not n1:
@@ -235,8 +236,7 @@ def _clean_scores(model: ToxicModel, sample: DataFrame) -> tuple[float, np.ndarr
                 # the row without a score counts all tokens
                 yield pa.RecordBatch.from_arrays([pa.array([None, *score.tolist()], pa.float64()), pa.array([len(w.start), *many.tolist()], pa.int64())], ["s", "n"])
 
-    text = next(c for c in sample.columns if c != "y")
-    t = sample.where("y = 0").select(text).mapInArrow(run, "s double, n long").groupBy("s").agg(F.sum("n").alias("n")).toPandas()
+    t = sample.where("y = 0").select("text").mapInArrow(run, "s double, n long").groupBy("s").agg(F.sum("n").alias("n")).toPandas()
     hit = t.s.notna().to_numpy()
     score, back = np.unique(np.concatenate([t.s.to_numpy(float)[hit], model.scores]), return_inverse=True)
     count = np.bincount(back, np.concatenate([t.n.to_numpy(float)[hit], np.full(len(model.scores), 0.1)]))
@@ -303,7 +303,7 @@ def _calibrate(model: ToxicModel, sample: DataFrame) -> None:
 def score_toxicity(docs: DataFrame, model: ToxicModel, row: str = "doc_id", text: str = "text") -> DataFrame:
     """docs -> (row, score, passages): the passages with token and byte ranges and normalised scores."""
     kind = docs.schema[row].dataType.simpleString()
-    return docs.select(F.col(row).alias("row"), F.col(text).alias("text")).mapInArrow(_apply(model), f"row {kind}, score double, passages {SPANS_SQL}").withColumnRenamed("row", row)
+    return docs.select(F.col(f"`{row}`").alias("row"), F.col(f"`{text}`").alias("text")).mapInArrow(_apply(model), f"row {kind}, score double, passages {SPANS_SQL}").withColumnRenamed("row", row)
 
 
 def _clean(model: ToxicModel, level: float, at: int):
