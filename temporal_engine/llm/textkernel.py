@@ -2,7 +2,9 @@
 
 A batch of strings is one byte buffer with offsets.  A word is a run of bytes that a 256-entry class table keeps; bytes are
 mapped (for instance to lower case) by a second table.  Word hashes are polynomial over random 64-bit byte values, taken as
-differences of one running sum, so their cost does not depend on word lengths.
+differences of one running sum, so their cost does not depend on word lengths.  Being polynomials modulo 2 ** 64, they tell
+words of a corpus apart, not very long periodic words that someone builds to collide; against such, a keyed hash of each
+distinct word would be needed.
 """
 
 from __future__ import annotations

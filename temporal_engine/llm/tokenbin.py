@@ -42,6 +42,8 @@ from .units import UnitCache
 MAGIC, BLOCK, NO_ID = b"PFR1", 256, -(1 << 63)
 SEGMENT_IDS = 1 << 20
 END_ID = 2
+#: Parts for each task that writes; segments (a row of four numbers each) up to which their list is broadcast.
+PARTS, MOST_BROADCAST = 4, 1 << 20
 
 
 def _pack(v: np.ndarray, width: int) -> np.ndarray:
@@ -304,8 +306,10 @@ def write_token_table(docs: DataFrame, path: str, tokenizer: str, end_id: int =
     """
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     n = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    # bounds of the parts from doc_id alone; texts are read once, and their ids, not the texts, are shuffled
-    cuts = rows.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 10000)).first()[0] if n > 1 else None
+    # bounds of the parts from doc_id alone; texts are read once, and their ids, not the texts, are shuffled; several parts a
+    # task, as part numbers are dealt by their hash
+    parts = PARTS * n
+    cuts = rows.agg(F.percentile_approx("doc_id", [k / parts for k in range(1, parts)], 10000)).first()[0] if parts > 1 else None
     encoded = rows.mapInArrow(_encoded(tokenizer, end_id, np.unique(np.array(cuts or [], np.int64)), literal), "part int, doc_id long, tie long, n long, ids binary")
     table = encoded.repartition(n, "part").sortWithinPartitions("part", "doc_id", "tie").mapInArrow(_segments(segment_ids, percentile), "part int, no int, n_ids long, n_docs long, data binary")
     table.write.mode("overwrite").option("compression", "none").option("parquet.enable.dictionary", "false").parquet(path)
@@ -320,6 +324,9 @@ def read_token_table(spark: SparkSession, path: str) -> DataFrame:
     parts = small.groupBy(F.col("part").alias("p")).agg(F.sum("n_ids").alias("ids"))
     before = parts.select("p", F.coalesce(F.sum("ids").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("part_first"))
     firsts = small.select("part", "no", F.coalesce(F.sum("n_ids").over(inside), F.lit(0)).alias("s")).join(before, F.col("part") == F.col("p")).select(F.col("part").alias("p"), F.col("no").alias("q"), (F.col("s") + F.col("part_first")).alias("first"))
+    # the list of segments is small beside them: it travels to the tasks while its rows, which are counted, are few
+    if small.count() <= MOST_BROADCAST:
+        firsts = F.broadcast(firsts)
     joined = t.join(firsts, (F.col("part") == F.col("p")) & (F.col("no") == F.col("q"))).select("first", "data")
     return joined.mapInArrow(_read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
