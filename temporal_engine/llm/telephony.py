@@ -6,7 +6,7 @@ blocks of a file are decoded together: one numpy step a sample, over all blocks.
 windowed sinc and stored as 16-bit PCM.
 
 The query stores each text's bytes as mu-law samples (8 bits each, so nothing is lost), writes the media table to the shared
-folder, reads it back and computes its columns from the bytes read.  It also stores the resampled audio as a column of PCM files
+folder, reads it back and computes its columns from the bytes read, which it also reads as A-law samples and ADPCM blocks.  It also stores the resampled audio as a column of PCM files
 there, and takes the numbers of the resampled audio from the files read back.
 
 Defined cases: null text counts as empty; a payload is never empty (empty texts become 64 zero bytes); null or damaged media
@@ -238,6 +238,22 @@ def wide_features(wide: np.ndarray) -> str:
     return f";wide_samples={len(wide)};wide_level={_level(wide)}"
 
 
+def other_readings(payloads: list[bytes], block: int = UNIT, size: int = 1 << 22) -> Iterator[str]:
+    """Levels of payloads read as A-law samples and as ADPCM blocks; the blocks of many payloads are decoded together."""
+    at = 0
+    while at < len(payloads):
+        end, total = at, 0
+        while end < len(payloads) and (end == at or total + len(payloads[end]) <= size):
+            total, end = total + len(payloads[end]), end + 1
+        data = np.frombuffer(b"".join(payloads[at:end]), np.uint8)
+        blocks = np.concatenate([[0], np.cumsum([len(p) // block for p in payloads[at:end]])])
+        wide, step = adpcm_decode(data, block), 2 * (block - 4) + 1
+        flat = ALAW_PCM[data]
+        for a, b in zip(blocks[:-1].tolist(), blocks[1:].tolist(), strict=True):
+            yield f";alaw_level={_level(flat[a * block : b * block])};adpcm_samples={(b - a) * step};adpcm_level={_level(wide[a * step : b * step])}"
+        at = end
+
+
 DIGEST = ("payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
 
 
@@ -245,14 +261,16 @@ def _digest(rate: int | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             cols: list[list] = [[] for _ in range(6)]
-            for x in batch.column(2):
-                media = x.as_py()
-                f = parse_wav(media)
+            files = [(x.as_py(), parse_wav(x.as_py())) for x in batch.column(2)]
+            # bytes stored as 8-bit samples are also read in the other formats
+            whole = lambda f: f is not None and f[0] in (MULAW, ALAW) and len(f[3]) > 0 and len(f[3]) % UNIT == 0
+            readings = other_readings([f[3] for _, f in files if whole(f)])
+            for media, f in files:
                 if f is None:
                     values = (None,) * 6
                 else:
                     pcm = expand(f[0], f[2], f[3], f[4])
-                    values = (len(f[3]), hashlib.sha256(f[3]).hexdigest(), zlib.crc32(f[3][-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), features(pcm) + (wide_features(resample(pcm, f[1], rate)) if rate else ""))
+                    values = (len(f[3]), hashlib.sha256(f[3]).hexdigest(), zlib.crc32(f[3][-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), features(pcm) + (next(readings) if whole(f) else "") + (wide_features(resample(pcm, f[1], rate)) if rate else ""))
                 for c, v in zip(cols, values, strict=True):
                     c.append(v)
             kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
