@@ -105,9 +105,10 @@ def train(y: np.ndarray, buckets: list[np.ndarray], weights: list[np.ndarray], c
 
 def fit(docs: DataFrame, max_rows: int = 3000, lang: str = "lang", key: str = "doc_id", text: str = "text") -> LanguageModel:
     """docs: rows that may be learned from; at most max_rows of those with a language are, the first by a hash of the key."""
-    ids = docs.where(F.col(lang).isNotNull() & F.col(key).isNotNull()).select(F.col(key).alias("s_id")).distinct().orderBy(F.xxhash64("s_id"), "s_id").limit(max_rows)
+    rows = docs.select(F.col(f"`{key}`").alias("id"), F.col(f"`{lang}`").cast("string").alias("y"), F.col(f"`{text}`").alias("text")).where("y is not null")
+    ids = rows.where("id is not null").select(F.col("id").alias("s_id")).distinct().orderBy(F.xxhash64("s_id"), "s_id").limit(max_rows)
     # bounded by max_rows, so the ids may be broadcast
-    sample = docs.join(F.broadcast(ids), F.col(key) == F.col("s_id")).where(F.col(lang).isNotNull()).select(F.col(lang).cast("string").alias("y"), text)
+    sample = rows.join(F.broadcast(ids), F.col("id") == F.col("s_id")).select("y", "text")
     held = Scratch(docs.sparkSession, "langid").table(sample.mapInArrow(_histograms, "y string, b array<int>, w array<float>"), "histograms")
     t = held.orderBy(F.xxhash64("b"), "y").toArrow()
     names = sorted(set(t["y"].to_pylist()))
@@ -178,7 +179,7 @@ def _predict(model: LanguageModel):
 def predict_language(docs: DataFrame, model: LanguageModel, row: str = "doc_id", text: str = "text") -> DataFrame:
     """docs -> (row, lang_pred, score, accepted)."""
     kind = docs.schema[row].dataType.simpleString()
-    return docs.select(F.col(row).alias("row"), F.col(text).alias("text")).mapInArrow(_predict(model), f"row {kind}, lang_pred string, score double, accepted boolean").withColumnRenamed("row", row)
+    return docs.select(F.col(f"`{row}`").alias("row"), F.col(f"`{text}`").alias("text")).mapInArrow(_predict(model), f"row {kind}, lang_pred string, score double, accepted boolean").withColumnRenamed("row", row)
 
 
 def op10_langid(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,7 +13,8 @@ The seeded order needs running sums over a source that may hold a third of all r
 hash digits); running sums over those buckets come from their totals, those within a bucket from a window over it alone.
 
 Defined cases: null source is a source of its own, last in order; null or empty text has size 0 and is taken 0 words;
-repeated rows are separate rows; null doc_id hashes as empty; an empty table gives an empty result; extra columns stay.
+repeated rows are separate rows; null doc_id hashes as empty; an empty table gives an empty result; extra columns stay,
+whatever their names.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .shared import Scratch, free_name, load, seeded_hex
+from .shared import Scratch, free_name, load, packed, seeded_hex, unpacked
 
 #: Words end at space or one of the control characters tab to carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -29,7 +30,7 @@ CYCLE = (5, 2, 1)
 
 
 def word_count(text: str) -> F.Column:
-    return F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")
+    return F.coalesce(F.regexp_count(F.col(f"`{text}`"), F.lit(WORD)), F.lit(0)).cast("long")
 
 
 def cyclic_weights(sources: DataFrame, cycle=CYCLE) -> DataFrame:
@@ -70,7 +71,7 @@ def water_fill(sources: DataFrame, max_epochs: int = 3, budget: float = 1.0) ->
 
 def source_key(source: str) -> F.Column:
     """A null source joins as itself: the key holds a flag and the name."""
-    return F.when(F.col(source).isNull(), "n").otherwise(F.concat(F.lit("s"), F.col(source).cast("string")))
+    return F.when(F.col(f"`{source}`").isNull(), "n").otherwise(F.concat(F.lit("s"), F.col(f"`{source}`").cast("string")))
 
 
 def mix_sources(docs: DataFrame, weights: DataFrame | None = None, max_epochs: int = 3, budget: float = 1.0, seed: int = 42, hash_digits: int = 3, giant_part: float = 0.01, text: str = "text", size: str | None = None, source: str = "source", key: str = "doc_id") -> DataFrame:
@@ -81,13 +82,12 @@ def mix_sources(docs: DataFrame, weights: DataFrame | None = None, max_epochs: i
     buckets for each source.  giant_part: documents above this part of their source (so at most 1 / giant_part of them) are
     chosen first; the others then make up what those missed.
     """
-    names = [free_name(docs, f"mix_{x}") for x in ("size", "source_size", "target", "repeats", "hash", "bucket", "key", "tie")]
-    n_size, n_of, n_target, n_repeats, h, bucket, k, tie = names
-    measured = word_count(text) if size is None else F.coalesce(F.col(size), F.lit(0)).cast("long")
-    row_tie = F.xxhash64(F.col(text)) if text in docs.columns else F.lit(0).cast("long")
-    rows = docs.withColumn(n_size, measured).withColumn(h, seeded_hex(seed, key)).withColumn(tie, row_tie)
-    rows = rows.withColumn(bucket, F.substring(h, 1, hash_digits)).withColumn(k, source_key(source))
-    totals = rows.groupBy(F.col(k).alias("k")).agg(F.sum(n_size).alias("source_size"), F.first(source, ignorenulls=True).cast("string").alias("source"))
+    n_size, h, bucket, k, tie = "size", "hash", "bucket", "key", "tie"
+    measured = word_count(text) if size is None else F.coalesce(F.col(f"`{size}`"), F.lit(0)).cast("long")
+    row_tie = F.xxhash64(F.col(f"`{text}`")) if text in docs.columns else F.lit(0).cast("long")
+    rows = packed(docs, size=measured, hash=seeded_hex(seed, key), tie=row_tie, id=F.col(f"`{key}`"), source=F.col(f"`{source}`"), key=source_key(source))
+    rows = rows.withColumn(bucket, F.substring(h, 1, hash_digits))
+    totals = rows.groupBy(F.col(k).alias("k")).agg(F.sum(n_size).alias("source_size"), F.first("source", ignorenulls=True).cast("string").alias("source"))
     if weights is None:
         weighed = cyclic_weights(totals.select("source", "source_size"))
     else:
@@ -97,9 +97,9 @@ def mix_sources(docs: DataFrame, weights: DataFrame | None = None, max_epochs: i
     plan = water_fill(weighed, max_epochs, budget).select(source_key("source").alias("p_k"), "source_size", "target", F.floor(ratio).alias("whole"))
     plan = plan.withColumn("rest", F.col("target") - F.col("whole") * F.col("source_size"))
     rows = rows.join(plan, F.col(k) == F.col("p_k"), "left").withColumn("giant", F.col(n_size) > F.col("source_size") * F.lit(giant_part))
-    order = [F.col(h), F.col(key).asc_nulls_last(), F.col(n_size), F.col(tie)]
+    order = [F.col(h), F.col("id").asc_nulls_last(), F.col(n_size), F.col(tie)]
     # documents above 1 % of their source: at most a hundred a source
-    g = rows.where("giant").select(k, h, key, n_size, tie, "rest", "source_size")
+    g = rows.where("giant").select(k, h, "id", n_size, tie, "rest", "source_size")
     of = Window.partitionBy(k)
     end = F.sum(n_size).over(of.orderBy(*order).rowsBetween(Window.unboundedPreceding, 0))
     share = F.sum(n_size).over(of) * F.col("rest") / F.col("source_size")
@@ -113,22 +113,21 @@ def mix_sources(docs: DataFrame, weights: DataFrame | None = None, max_epochs: i
     inside = Window.partitionBy(k, bucket).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
     small = F.when(F.col("giant"), 0).otherwise(F.col(n_size))
     small_end = F.col("before") + F.sum(small).over(inside)
-    g_rows = chosen.where("picked").select(F.col(k).alias("q_k"), F.col(h).alias("q_h"), F.col(key).alias("q_key"), F.col(tie).alias("q_tie")).distinct()
+    g_rows = chosen.where("picked").select(F.col(k).alias("q_k"), F.col(h).alias("q_h"), F.col("id").alias("q_key"), F.col(tie).alias("q_tie")).distinct()
     # "taken" is decided here for small ones, below by a join for giants
     small_take = small_end - F.col(n_size) / F.lit(2.0) <= F.col("rest") - F.coalesce(F.col("g_taken"), F.lit(0))
     joined = joined.withColumn("small_take", ~F.col("giant") & small_take)
-    joined = joined.join(g_rows, F.col("giant") & (F.col(k) == F.col("q_k")) & (F.col(h) == F.col("q_h")) & F.col(key).eqNullSafe(F.col("q_key")) & F.col(tie).eqNullSafe(F.col("q_tie")), "left")
+    joined = joined.join(g_rows, F.col("giant") & (F.col(k) == F.col("q_k")) & (F.col(h) == F.col("q_h")) & F.col("id").eqNullSafe(F.col("q_key")) & F.col(tie).eqNullSafe(F.col("q_tie")), "left")
     extra = F.when(F.col("small_take") | F.col("q_k").isNotNull(), 1).otherwise(0)
     repeats = F.coalesce(F.col("whole"), F.lit(0)) + F.when(F.col("target").isNull() | (F.col("rest") <= 0), 0).otherwise(extra)
-    out = joined.withColumn(n_repeats, repeats.cast("long"))
-    keep = [F.col(c) for c in docs.columns] + [F.col(n_size), F.coalesce(F.col("source_size"), F.lit(0)).cast("long").alias(n_of), F.coalesce(F.col("target"), F.lit(0.0)).alias(n_target), F.col(n_repeats)]
-    return out.select(*keep)
+    added = {"size": F.col(n_size), "source_size": F.coalesce(F.col("source_size"), F.lit(0)).cast("long"), "target": F.coalesce(F.col("target"), F.lit(0.0)), "repeats": repeats.cast("long")}
+    return joined.select(*unpacked(joined), *[c.alias(free_name(docs, f"mix_{n}")) for n, c in added.items()])
 
 
 def repeat_rows(mixed: DataFrame, columns: list[str], repeats: str = "mix_repeats") -> DataFrame:
     """The mix itself: each row as often as it is taken."""
     n = free_name(mixed, "copy_no")
-    return mixed.where(F.col(repeats) > 0).withColumn(n, F.explode(F.sequence(F.lit(1), F.col(repeats).cast("int")))).select(*columns)
+    return mixed.where(F.col(repeats) > 0).withColumn(n, F.explode(F.sequence(F.lit(1), F.col(repeats).cast("int")))).select(*[F.col(f"`{c}`") for c in columns])
 
 
 def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
