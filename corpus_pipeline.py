@@ -3,6 +3,12 @@ the next one's documents.
 
 Every function takes (spark, docs, sf_dir) and returns a DataFrame; all but the last return the columns of documents.
 The result of run() is given as Parquet in the folder that all executors share, so it outlives lost executors.
+
+Defined cases, for every stage: null texts stay (as clean, without lines, linked with nothing, of size 0, with null ids); empty
+texts likewise, with no ids; a null doc_id stays, last in order and linked with nothing; null sources are a source of their own;
+repeated rows are judged alike, so toxic ones all go, their lines do not remove each other's, the near stage keeps or drops all
+rows of a doc_id, and the mix takes each by itself; ties follow doc_id, text and line number; very long texts are taken whole; an
+empty table gives an empty table; extra columns, whatever their names, go through all stages but the last.
 """
 
 from __future__ import annotations
