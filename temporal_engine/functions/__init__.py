@@ -42,9 +42,9 @@ def hop_end(t: Column, hop: int, origin: int = 0) -> Column:
     return (_exact_floor(t - F.lit(origin), hop) + 1) * F.lit(hop) + F.lit(origin)
 
 
-def span_ids(le: Column, width: int, overlap: int, origin: int = 0) -> Column:
-    """Ids of the spans that need an event: its own and those whose overlap it falls in."""
-    return F.sequence(_exact_floor(le - F.lit(origin), width), _exact_floor(le - F.lit(origin) + F.lit(overlap), width))
+def span_ids(le: Column, re: Column, width: int, back: int = 0, ahead: int = 0, origin: int = 0) -> Column:
+    """Ids of the spans on whose answers an event has a say: from ahead before it begins to back after its last instant."""
+    return F.sequence(_exact_floor(le - F.lit(ahead + origin), width), _exact_floor(re - F.lit(1) + F.lit(back - origin), width))
 
 
 def z_score(clicks_with: Column, shown_with: Column, clicks: Column, shown: Column) -> Column:

@@ -74,6 +74,13 @@ _FRAMES: dict[str, Callable] = {
 }
 
 
+def _frame(f: str):
+    """A listed aggregate, or topN: the N greatest values, falling."""
+    if f.startswith("top") and f[3:].isdigit():
+        return lambda c, w: F.slice(F.sort_array(F.collect_list(c).over(w), asc=False), 1, int(f[3:]))
+    return _FRAMES[f]
+
+
 def framed(df: DataFrame, keys: list[str], parts: dict[str, tuple[str, str]], width: int) -> DataFrame:
     """Aggregates that can't be undone, for one common lifetime: a probe row at each end, then range frames of that width."""
     columns = sorted({c for _, c in parts.values()})
@@ -84,7 +91,7 @@ def framed(df: DataFrame, keys: list[str], parts: dict[str, tuple[str, str]], wi
         rows = rows.repartition(*[F.col(k) for k in keys])
     frame = _by(keys).rangeBetween(-(width - 1), 0)
     live = F.count(F.when(F.col("__own"), 1)).over(frame)
-    value = lambda f, c: _FRAMES[f](F.when(F.col("__own"), F.col(c)), frame)
+    value = lambda f, c: _frame(f)(F.when(F.col("__own"), F.col(c)), frame)
     out = rows.select(*keys, "t", live.alias("__live"), *[value(f, c).alias(n) for n, (f, c) in parts.items()])
     one = out.dropDuplicates([*keys, "t"])
     ends = one.withColumn("re", F.lead("t").over(_by(keys)))
@@ -92,13 +99,15 @@ def framed(df: DataFrame, keys: list[str], parts: dict[str, tuple[str, str]], wi
 
 
 def general(df: DataFrame, keys: list[str], parts: dict[str, tuple[str, str]]) -> DataFrame:
-    """Any lifetimes: one ordered pass a key with heaps of the active values."""
+    """Any lifetimes: one ordered pass a key with heaps of the active values.  A function given for a name takes the list of a
+    snapshot's values and gives a number."""
     scope = keys or ["__all"]
     rows = df if keys else df.withColumn("__all", F.lit(1))
     numeric = {"min", "max", "sum", "avg"}
+    top = lambda f: int(f[3:]) if isinstance(f, str) and f.startswith("top") and f[3:].isdigit() else 0
     fields = [rows.schema[k] for k in scope] + [T.StructField("le", T.LongType()), T.StructField("re", T.LongType())]
     for name, (f, c) in parts.items():
-        kind = T.LongType() if f in ("distinct", "count") else T.ArrayType(df.schema[c].dataType) if f == "collect" else T.DoubleType() if f in numeric else df.schema[c].dataType
+        kind = T.LongType() if f in ("distinct", "count") else T.ArrayType(df.schema[c].dataType) if f == "collect" or top(f) else T.DoubleType() if callable(f) or f in numeric else df.schema[c].dataType
         fields.append(T.StructField(name, kind))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -111,6 +120,9 @@ def general(df: DataFrame, keys: list[str], parts: dict[str, tuple[str, str]]) -
                 line = {k: pdf[k].iloc[0] for k in scope} | {"le": t, "re": now}
                 for name, (f, c) in parts.items():
                     v = [r[c] for r in live if r[c] is not None and r[c] == r[c]]
+                    if callable(f) or top(f):
+                        line[name] = float(f(v)) if callable(f) else sorted(v, reverse=True)[: top(f)]
+                        continue
                     line[name] = {"count": lambda v=v: len(v), "sum": lambda v=v: float(sum(v)), "avg": lambda v=v: sum(v) / len(v) if v else None, "min": lambda v=v: min(v, default=None), "max": lambda v=v: max(v, default=None), "distinct": lambda v=v: len(set(v)), "collect": lambda v=v: sorted(v)}[f]()
                 out.append(line)
             while ends and ends[0][0] <= now:

@@ -12,23 +12,45 @@ from . import snapshots
 from .stream import TStream
 
 
-def by_time(streams: TStream | list[TStream], width: int | str, overlap: int | str, plan: Callable[..., TStream], origin: int = 0, coalesce: list[str] | None = None) -> TStream:
-    """The plan on spans of time: span i reads events from its start less the overlap, and answers for its own width.
-
-    overlap: the longest look-back of the plan over all inputs (of stacked windows: their sum).  Pieces cut at span borders
-    stay cut unless coalesce names the values that make touching pieces one.
+def by_time(streams: TStream | list[TStream], width: int | str, back: int | str, plan: Callable[..., TStream], origin: int = 0, coalesce: list[str] | None = None, ahead: int = 0, rows: str = "cut") -> TStream:
+    """The plan on spans of time: span i gets every event that has a say on its instants, and answers for its own width.
+
+    back, ahead: how far behind its last instant, and before its first, an event has a say through the plan (a window looks
+    back, an input shifted into the past looks ahead; of stacked ones: their sums).  Lifetimes of the inputs count by
+    themselves.  rows: 'cut' leaves pieces cut at span borders (coalesce names the values that make all touching pieces one);
+    'stitch' puts those together that were cut there, so snapshots are those of a run without spans; 'whole', for plans whose
+    rows have the lifetimes of events, gives each row in the span where it begins, uncut.
     """
     own = streams if isinstance(streams, list) else [streams]
-    width, overlap = micros(width), micros(overlap)
-    dealt = [TStream(s.df.withColumn("span_id", F.explode(span_ids(F.col("le"), width, overlap, origin))), ("span_id",), s.width) for s in own]
+    width, back = micros(width), micros(back)
+    dealt = [TStream(s.df.withColumn("span_id", F.explode(span_ids(F.col("le"), F.col("re"), width, back, ahead, origin))), ("span_id",), s.width) for s in own]
     out = plan(*dealt).df
     start = F.col("span_id") * F.lit(width) + F.lit(origin)
-    clipped = out.withColumns({"le": F.greatest(F.col("le"), start), "re": F.least(F.col("re"), start + F.lit(width))}).where("le < re")
-    result = TStream(clipped.drop("span_id"))
+    end = start + F.lit(width)
+    if rows == "whole":
+        return TStream(out.where((F.col("le") >= start) & (F.col("le") < end)).drop("span_id"))
+    flags = {"__from": F.col("le") < start, "__on": F.col("re") > end} if rows == "stitch" else {}
+    clipped = out.withColumns(flags | {"le": F.greatest(F.col("le"), start), "re": F.least(F.col("re"), end)}).where("le < re").drop("span_id")
+    if rows == "stitch":
+        return TStream(_stitched(clipped))
+    result = TStream(clipped)
     return result.coalesce_adjacent(*coalesce) if coalesce else result
 
 
+def _stitched(pieces: DataFrame) -> DataFrame:
+    """Pieces of equal payload of which one goes on where the next has come from become one; at most two a span and payload are cut."""
+    payload = [c for c in pieces.columns if c not in ("le", "re", "__from", "__on")]
+    w = Window.partitionBy(*payload).orderBy("le", "re")
+    goes_on = F.col("__from") & F.lag("__on").over(w) & (F.lag("re").over(w) == F.col("le"))
+    cut = pieces.where("__from or __on").withColumn("__new", F.when(F.coalesce(goes_on, F.lit(False)), 0).otherwise(1))
+    cut = cut.withColumn("__i", F.sum("__new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    whole = cut.groupBy(*payload, "__i").agg(F.min("le").alias("le"), F.max("re").alias("re"))
+    columns = [*payload, "le", "re"]
+    return pieces.where("not __from and not __on").select(*columns).union(whole.select(*columns))
+
+
 def replication(width: int | str, overlap: int | str) -> float:
+    """Copies of an event on average."""
     return 1 + micros(overlap) / micros(width)
 
 
@@ -47,7 +69,7 @@ def choose_span(length: int | str, overlap: int | str, cores: int, rate: float =
     return int(min((overlap * 2 ** (k / 2) for k in range(-12, 40)), key=seconds))
 
 
-def global_count(s: TStream, strategy: str = "carry", width: int | str = "60 min", overlap: int | str | None = None, name: str = "n", origin: int = 0) -> TStream:
+def global_count(s: TStream, strategy: str = "carry", width: int | str = "60 min", name: str = "n", origin: int = 0) -> TStream:
     """A count over all events, with no key.
 
     single: one task runs along all of time.  spans: overlapping spans.  carry: disjoint ranges of the edges; each range's
@@ -56,11 +78,7 @@ def global_count(s: TStream, strategy: str = "carry", width: int | str = "60 min
     if strategy == "single":
         return s.count(name)
     if strategy == "spans":
-        reach = overlap if overlap is not None else s.width
-        if reach is None:
-            raise ValueError("spans need the longest lifetime")
-        start = lambda df: df
-        return by_time(TStream(start(s.df), (), s.width), width, reach, lambda t: t.count(name), origin, coalesce=None)
+        return by_time(TStream(s.df, (), s.width), width, 0, lambda t: t.count(name), origin, rows="stitch")
     width = micros(width)
     e = snapshots.edges(s.df, [], {}).withColumn("cell", _exact_floor(F.col("t") - F.lit(origin), width))
     cells = e.groupBy("cell").agg(F.sum("__n").alias("net"), F.min("t").alias("first"))

@@ -100,8 +100,11 @@ class TStream:
         return self._with(snapshots.coalesce(out, list(self.keys), [name]) if coalesce else out)
 
     def agg(self, **parts: tuple[str, str]) -> TStream:
-        """name=(function, column): count, sum, avg, var by running differences; min, max, distinct, collect over frames."""
+        """name=(function, column): count, sum, avg, var by running differences; min, max, distinct, collect and topN over frames;
+        a Python function of a snapshot's values in an ordered pass."""
         kinds = {f for f, _ in parts.values()}
+        if any(callable(f) for f in kinds):
+            return self._with(snapshots.general(self.df, list(self.keys), parts))
         if kinds <= {"count", "sum", "avg", "var"}:
             return self._with(snapshots.invertible(self.df, list(self.keys), parts))
         if self.width is not None:

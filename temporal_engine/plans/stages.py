@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 
 from ..operators import TStream
 from ..operators.spans import by_time
-from .annotate import windows
+from .annotate import reach
 from .local import LocalEngine
-from .tplan import NONE, TIME, Node
+from .tplan import NONE, TIME, Node, walk
 
 
 @dataclass
@@ -94,6 +94,13 @@ def lower(node: Node, streams: dict[str, TStream]) -> TStream:
         elif n.op == "count":
             s = TStream(ins[0].df, (*ins[0].keys, *n.keys), ins[0].width).count(a["name"])
             out = TStream(s.df, ins[0].keys)
+        elif n.op == "agg":
+            s = TStream(ins[0].df, (*ins[0].keys, *n.keys), ins[0].width).agg(**a["parts"])
+            out = TStream(s.df, ins[0].keys)
+        elif n.op == "until_next":
+            out = ins[0].until_next(*n.keys)
+        elif n.op == "as_of":
+            out = ins[0].as_of(ins[1], list(n.keys), list(a["columns"]))
         elif n.op == "union":
             out = ins[0].union(*ins[1:])
         elif n.op == "join":
@@ -137,9 +144,12 @@ def run_stages(stages: list[Stage], sources: dict[str, TStream], embedded: bool
     for st in stages:
         ins = {label: made[name] for label, name in st.inputs.items()}
         if st.key == TIME:
-            reach = int(windows(st.root) or 0)
+            if (far := reach(st.root)) is None:
+                raise ValueError("a stage without a bound on its look-back can't run on spans")
+            back, ahead = (int(x) for x in far)
             labels = list(ins)
-            made[st.name] = by_time([ins[x] for x in labels], span or max(reach, 1), reach, lambda *s, labels=labels, st=st: lower(st.root, dict(zip(labels, s, strict=True))))
+            rows = "stitch" if any(n.op in ("count", "agg") for n in walk(st.root)) else "whole"
+            made[st.name] = by_time([ins[x] for x in labels], span or max(back + ahead, 1), back, lambda *s, labels=labels, st=st: lower(st.root, dict(zip(labels, s, strict=True))), ahead=ahead, rows=rows)
         elif embedded and st.key is not None:
             made[st.name] = _embedded(st, ins, buckets, lower(st.root, ins).df.schema)
         else:

@@ -6,7 +6,6 @@ Timestamps without a zone are cast first; event-time columns need one.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
-from pathlib import Path
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -96,23 +95,44 @@ def dedupe(stream: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def backtest(query: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Runs a streaming query over all history that its source holds, then gives what it sent."""
-    q = query.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    """Runs a streaming query over all history that its source holds, then gives what it sent, as a table of files."""
+    out = f"{checkpoint}/{name}-sent"
+    q = query.writeStream.format("parquet").queryName(name).outputMode(mode).option("path", out).option("checkpointLocation", f"{checkpoint}/{name}").trigger(availableNow=True).start()
     q.awaitTermination()
     if q.exception():
         raise q.exception()
-    return query.sparkSession.table(name)
+    return query.sparkSession.read.schema(query.schema).parquet(out)
 
 
-def write_chunks(events: DataFrame, folder: str, shuffle_within: int | None = None) -> int:
-    """The log as a feed: files in the order of time (a file for each day that has events), or out of order within a bound."""
+def write_chunks(events: DataFrame, folder: str, shuffle_within: int | None = None, mark_after: str | None = None, files: int | None = None) -> int:
+    """The log as a feed: files in the order of time (a file for each day that has events, or so many files), or out of order
+    within a bound.  mark_after: a last file holds events of a user -1 that much later, which move the watermark past all others."""
     t = F.unix_micros(F.col("ts").cast("timestamp"))
     at = t if not shuffle_within else t + F.pmod(F.xxhash64("event_id"), F.lit(shuffle_within))
-    Path(folder).mkdir(parents=True, exist_ok=True)
     dealt = events.withColumn("__day", F.floor(at / 86_400_000_000))
-    n = 0
-    for (day,) in dealt.select("__day").distinct().orderBy("__day").collect():
-        part = dealt.where(F.col("__day") == day).drop("__day")
-        part.coalesce(1).write.mode("append").parquet(folder)
-        n += 1
-    return n
+    days = [r[0] for r in dealt.select("__day").distinct().orderBy("__day").collect()]
+    step = max(1, -(-len(days) // files)) if files else 1
+    parts = [days[i : i + step] for i in range(0, len(days), step)]
+    for part in parts:
+        dealt.where((F.col("__day") >= part[0]) & (F.col("__day") <= part[-1])).drop("__day").coalesce(1).write.mode("append").parquet(folder)
+    if mark_after:
+        # one of each kind, as filters run before watermarks
+        kinds = F.explode(F.array(*[F.struct(F.lit(-1 - i).alias("id"), F.lit(t).alias("kind")) for i, t in enumerate(("view", "click", "purchase"))])).alias("m")
+        last = events.agg((F.max("ts") + F.expr(f"INTERVAL {micros(mark_after) // 1_000_000} SECONDS")).alias("ts")).select("ts", kinds)
+        columns = {"ts": F.col("ts"), "event_id": F.col("m.id"), "user_id": F.lit(-1), "event_type": F.col("m.kind"), "value": F.lit(0.0), "props": F.lit('{"k": 0}')}
+        mark = last.select(*[columns[c].cast(events.schema[c].dataType).alias(c) for c in events.columns])
+        mark.coalesce(1).write.mode("append").parquet(folder)
+    return len(parts)
+
+
+def replay(events: DataFrame, query: Callable[[DataFrame], DataFrame], name: str, files: int = 6, mark_after: str = "60 days") -> DataFrame:
+    """A live query over the events as a feed with a mark behind its end: all that it sends once everything is final."""
+    import uuid
+
+    from ..targeting.models import shared_folder
+
+    spark = events.sparkSession
+    root = f"{shared_folder(spark)}/feed-{name}-{uuid.uuid4().hex}"
+    write_chunks(events, f"{root}/feed", mark_after=mark_after, files=files)
+    log = unified_stream(spark, f"{root}/feed", events.schema, files=2)
+    return backtest(query(log), name, root)

@@ -52,6 +52,14 @@ def reduce_training(train: DataFrame, kept: DataFrame, ad: str = "ad_id") -> Dat
     return train.join(kept.select(ad, "keyword"), [ad, "keyword"], "left_semi")
 
 
+def reduce_training_over(train: DataFrame, kept: TStream, ad: str = "ad_id") -> DataFrame:
+    """The same with lists that have lifetimes, as when they are chosen anew at each report: an entry stays if its keyword is
+    listed for its ad at the example's time."""
+    columns = train.columns
+    points = TStream.points(train, "time")
+    return points.tsemi(TStream(kept.df.select(ad, "keyword", "le", "re")), [ad, "keyword"]).df.select(*columns)
+
+
 def popular_keywords(train: DataFrame, n: int, ad: str = "ad_id") -> DataFrame:
     """The n keywords of each ad that occur in most examples."""
     w = Window.partitionBy(ad).orderBy(F.desc("shown_with"), "keyword")

@@ -41,6 +41,15 @@ def lift_curve(predicted: DataFrame, thresholds: list[float], prediction: str =
     return both.select(*by, "threshold", (F.col("n") / F.col("n0")).alias("coverage"), rate.alias("ctr"), (rate - base).alias("lift_abs"), F.when(base > 0, (rate - base) / base).alias("lift_rel"))
 
 
+def lift_by_coverage(predicted: DataFrame, shares: list[float], prediction: str = "prediction") -> DataFrame:
+    """(coverage, ctr, lift_abs, lift_rel) of the examples with the highest predictions that make up each share of all.
+
+    Cut-offs are quantiles of the predictions; examples that tie with one are in.
+    """
+    cuts = predicted.agg(F.percentile_approx(prediction, F.array(*[F.lit(max(0.0, 1 - s)) for s in shares]), 100_000).alias("c")).first()["c"] or []
+    return lift_curve(predicted, [float(c) for c in cuts], prediction).distinct() if cuts else lift_curve(predicted, [0.0], prediction)
+
+
 def lift_auc(curve: DataFrame, *by: str) -> DataFrame:
     """Area under lift against coverage, by trapezoids from coverage 0 on (lift there: that of the least coverage)."""
     w = Window.partitionBy(*by).orderBy("coverage", F.desc("threshold"))

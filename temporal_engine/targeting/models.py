@@ -63,17 +63,20 @@ def _fit_group(pdf: pd.DataFrame, l2: float, max_iter: int) -> pd.DataFrame:
     return pd.DataFrame({"keyword": [*words, BIAS], "weight": w})
 
 
-def fit_lr(train: DataFrame, l2: float = 1.0, max_iter: int = 50, engine: str = "grouped", by: tuple[str, ...] = ("ad_id",), rate: float = 0.5) -> DataFrame:
+def fit_lr(train: DataFrame, l2: float = 1.0, max_iter: int = 50, engine: str = "grouped", by: tuple[str, ...] = ("ad_id",), rate: float = 0.5, most: int = 20_000_000) -> DataFrame:
     """(by, keyword, weight) with the intercept as a keyword of its own.
 
-    grouped: one task fits an ad, on its reduced examples.  sql: all ads together by gradient steps as joins and sums, for ads
-    whose examples fit no task; the weights of each step are written to the checkpoint folder.  mllib: the library's solver.
+    grouped: one task fits an ad, on its reduced and balanced examples; an ad with more than ``most`` entries is refused, as it
+    would not fit a task.  sql: all ads together by accelerated gradient steps as joins and sums, for ads whose examples fit no
+    task; the weights of each step are written to the checkpoint folder.  mllib: the library's solver.
     """
     keys = list(by)
     if engine == "grouped":
         kinds = ", ".join(f"`{k}` {train.schema[k].dataType.simpleString()}" for k in keys)
 
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
+            if len(pdf) > most:
+                raise ValueError(f"{len(pdf)} entries of one model: use engine='sql'")
             out = _fit_group(pdf, l2, max_iter)
             for i, k in enumerate(keys):
                 out.insert(i, k, pdf[k].iloc[0])
@@ -82,26 +85,52 @@ def fit_lr(train: DataFrame, l2: float = 1.0, max_iter: int = 50, engine: str =
         return train.select(*keys, "event_id", "y", "keyword", "weight").groupBy(*keys).applyInPandas(run, f"{kinds}, keyword string, weight double")
     if engine == "mllib":
         return _fit_mllib(train, l2, max_iter, keys)
-    spark = train.sparkSession
-    if not spark.sparkContext.getCheckpointDir():
+    return _fit_sql(train, keys, l2, max_iter, rate)
+
+
+def shared_folder(spark) -> str:
+    """The folder that the session names for checkpoints; only a local session may do without."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         import tempfile
 
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="lr-"))
-    entries = train.where("keyword is not null").select(*keys, "event_id", "keyword", "weight")
-    bias = train.select(*keys, "event_id").distinct().withColumns({"keyword": F.lit(BIAS), "weight": F.lit(1.0)})
-    x = entries.unionByName(bias).persist()
-    y = train.select(*keys, "event_id", "y").distinct().persist()
-    n = y.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
-    w = x.select(*keys, "keyword").distinct().withColumn("w", F.lit(0.0))
-    for _ in range(max_iter):
-        p = x.join(w, [*keys, "keyword"]).groupBy(*keys, "event_id").agg(sigmoid(F.sum(F.col("weight") * F.col("w"))).alias("p"))
-        miss = p.join(y, [*keys, "event_id"]).select(*keys, "event_id", (F.col("y") - F.col("p")).alias("r"))
-        grad = x.join(miss, [*keys, "event_id"]).groupBy(*keys, "keyword").agg(F.sum(F.col("weight") * F.col("r")).alias("g"), F.sum(F.col("weight") * F.col("weight")).alias("h"))
-        shrink = F.when(F.col("keyword") == BIAS, 0.0).otherwise(l2)
-        # a step by the diagonal of the curvature's bound keeps every keyword's pace
-        w = w.join(grad, [*keys, "keyword"]).select(*keys, "keyword", (F.col("w") + rate * (F.col("g") - shrink * F.col("w")) / (F.col("h") / 4 + shrink)).alias("w")).checkpoint()
-    del n
-    return w.withColumnRenamed("w", "weight")
+        folder = tempfile.mkdtemp(prefix="temporal-")
+        spark.sparkContext.setCheckpointDir(folder)
+    return folder.rstrip("/")
+
+
+def _fit_sql(train: DataFrame, keys: list[str], l2: float, max_iter: int, rate: float) -> DataFrame:
+    """Gradient steps with a pace for each keyword, whose joins on examples are made once; ends when no weight moves any more."""
+    import uuid
+
+    spark = train.sparkSession
+    root = f"{shared_folder(spark)}/lr-{uuid.uuid4().hex}"
+
+    def kept(df: DataFrame, name: str) -> DataFrame:
+        df.write.mode("overwrite").parquet(f"{root}/{name}")
+        return spark.read.schema(df.schema).parquet(f"{root}/{name}")
+
+    entries = train.where("keyword is not null").select(*keys, "event_id", "keyword", "weight", "y")
+    bias = train.select(*keys, "event_id", "y").distinct().withColumns({"keyword": F.lit(BIAS), "weight": F.lit(1.0)})
+    x = kept(entries.unionByName(bias).repartition(*keys, "event_id"), "entries")
+    shrink = F.when(F.col("keyword") == BIAS, 0.0).otherwise(l2)
+    # the diagonal of the curvature's bound, times the entries of an example, keeps a step from going too far
+    wide = x.withColumn("k", F.sum(F.abs("weight")).over(Window.partitionBy(*keys, "event_id")))
+    pace = kept(wide.groupBy(*keys, "keyword").agg((F.sum(F.abs("weight") * F.col("k")) / 4 + F.first(shrink)).alias("h")), "pace")
+    w = kept(pace.select(*keys, "keyword", F.lit(0.0).alias("w"), F.lit(0.0).alias("v"), F.lit(1.0).alias("moved")), "w0")
+    for step in range(1, max_iter + 1):
+        p = x.join(w, [*keys, "keyword"]).groupBy(*keys, "event_id").agg(sigmoid(F.sum(F.col("weight") * F.col("v"))).alias("p"))
+        grad = x.join(p, [*keys, "event_id"]).groupBy(*keys, "keyword").agg(F.sum(F.col("weight") * (F.col("y") - F.col("p"))).alias("g"))
+        both = w.join(grad, [*keys, "keyword"]).join(pace, [*keys, "keyword"])
+        # accelerated steps: the next gradient is taken ahead of the weight by a part of its last move
+        new = F.col("v") + 2 * rate * (F.col("g") - shrink * F.col("v")) / F.col("h")
+        ahead = new + (step - 1) / (step + 2) * (new - F.col("w"))
+        w = kept(both.select(*keys, "keyword", new.alias("w"), ahead.alias("v"), F.abs(new - F.col("w")).alias("moved")), f"w{step}")
+        if (w.agg(F.max("moved")).first()[0] or 0.0) < 1e-7:
+            break
+    return w.select(*keys, "keyword", F.col("w").alias("weight"))
 
 
 def _fit_mllib(train: DataFrame, l2: float, max_iter: int, keys: list[str]) -> DataFrame:
@@ -165,17 +194,11 @@ def predict(examples: DataFrame, model: DataFrame, at: str = "time") -> DataFram
     return bias.join(dots, ["event_id", "ad_id"], "left").select("event_id", "ad_id", "y", sigmoid(F.col("b") + F.coalesce("s", F.lit(0.0))).alias("prediction"))
 
 
-def calibrate(predicted: DataFrame, validation: DataFrame, k: int = 50) -> DataFrame:
-    """predicted with ctr: the share of clicks among the k validation examples of the ad with the nearest predictions.
-
-    In one dimension the k nearest are neighbours in the order of predictions, so a sorted array and prefix sums answer.
-    """
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in predicted.schema)
-
+def _nearest(k: int):
     def run(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        right = right.sort_values(["prediction", "event_id"], kind="stable")
-        v, y = right.prediction.to_numpy(float), right.y.to_numpy(float)
-        out = left.copy()
+        right = right.sort_values(["v_prediction", "v_event"], kind="stable")
+        v, y = right.v_prediction.to_numpy(float), right.v_y.to_numpy(float)
+        out = left.drop(columns="cell")
         if not len(v) or not len(left):
             out["ctr"] = np.nan
             return out
@@ -190,19 +213,61 @@ def calibrate(predicted: DataFrame, validation: DataFrame, k: int = 50) -> DataF
         out["ctr"] = (total[lo + n] - total[lo]) / n
         return out
 
-    return predicted.groupBy("ad_id").cogroup(validation.select("event_id", "ad_id", "y", "prediction").groupBy("ad_id")).applyInPandas(run, f"{kinds}, ctr double")
+    return run
+
+
+def calibrate(predicted: DataFrame, validation: DataFrame, k: int = 50, cells: int = 64) -> DataFrame:
+    """predicted with ctr: the share of clicks among the k validation examples of the ad with the nearest predictions.
+
+    In one dimension the k nearest are neighbours in the order of predictions, so a sorted array and prefix sums answer.  An ad
+    is cut at quantiles of its validation predictions into cells of about equal size; a cell gets its own validation examples
+    and k more on either side, so no task holds a whole ad.
+    """
+    v = validation.select(F.col("ad_id").alias("v_ad"), F.col("event_id").alias("v_event"), F.col("y").alias("v_y"), F.col("prediction").alias("v_prediction"))
+    steps = F.array(*[F.lit(i / cells) for i in range(1, cells)])
+    cuts = v.groupBy("v_ad").agg(F.array_distinct(F.percentile_approx("v_prediction", steps, 10_000)).alias("cuts"))
+    cell = lambda x: F.size(F.filter("cuts", lambda c: c < F.col(x)))
+    own = v.join(cuts, "v_ad").withColumn("cell", cell("v_prediction")).drop("cuts")
+    counts = own.groupBy("v_ad", "cell").agg(F.count(F.lit(1)).alias("size"))
+    every = cuts.select("v_ad", F.explode(F.sequence(F.lit(0), F.size("cuts"))).alias("cell")).join(counts, ["v_ad", "cell"], "left")
+    upto = F.sum(F.coalesce("size", F.lit(0))).over(Window.partitionBy("v_ad").orderBy("cell"))
+    every = every.select("v_ad", "cell", (upto - F.coalesce("size", F.lit(0))).alias("start"), upto.alias("end"))
+    ranked = own.join(every.select("v_ad", "cell", "start"), ["v_ad", "cell"]).withColumn("rank", F.col("start") + F.row_number().over(Window.partitionBy("v_ad", "cell").orderBy("v_prediction", "v_event")))
+    near = ranked.drop("cell", "start").join(every, "v_ad").where((F.col("rank") > F.col("start") - k) & (F.col("rank") <= F.col("end") + k)).select("v_ad", "cell", "v_event", "v_y", "v_prediction")
+    asked = predicted.join(cuts, F.col("ad_id") == F.col("v_ad"), "left").withColumn("cell", F.coalesce(cell("prediction"), F.lit(0))).select(*predicted.columns, "cell")
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in predicted.schema)
+    return asked.groupBy("ad_id", "cell").cogroup(near.groupBy("v_ad", "cell")).applyInPandas(_nearest(k), f"{kinds}, ctr double")
 
 
 def score(profiles: DataFrame, model: DataFrame, validation: DataFrame | None = None, top: int = 3, k: int = 50) -> DataFrame:
-    """profiles(profile_id, time, keyword, weight) -> the top ads of each profile by (calibrated) rate."""
-    m = model.withColumnsRenamed({"keyword": "m_kw", "weight": "m_w"})
-    live = (F.col("le") <= F.col("time")) & (F.col("time") < F.col("re")) if "le" in model.columns else F.lit(True)
+    """profiles(profile_id, time, keyword, weight) -> the top ads of each profile by (calibrated) rate.
+
+    Ads that a profile's keywords have weights for are met by a join.  Of the others only the intercept counts, so they have one
+    order for all profiles: its first top ones that the keywords do not meet are among as many places as top and the met ads.
+    """
+    timed = "le" in model.columns
+    m = model.select(F.col("ad_id"), F.col("keyword").alias("m_kw"), F.col("weight").alias("m_w"), (F.col("le") if timed else F.lit(0).cast("long")).alias("period"), *(["re"] if timed else []))
     each = profiles.select(F.col("profile_id").alias("event_id"), "time", "keyword", "weight")
-    # every ad is a candidate by its intercept; keywords only meet the ads that have a weight for them
-    bias = each.select("event_id", "time").distinct().join(m.where(F.col("m_kw") == BIAS), live).select("event_id", "ad_id", F.col("m_w").alias("b"))
-    dots = each.join(m, live & (F.col("keyword") == F.col("m_kw"))).groupBy("event_id", "ad_id").agg(F.sum(F.col("weight") * F.col("m_w")).alias("s"))
-    p = bias.join(dots, ["event_id", "ad_id"], "left").select("event_id", "ad_id", F.lit(None).cast("int").alias("y"), sigmoid(F.col("b") + F.coalesce("s", F.lit(0.0))).alias("prediction"))
-    p = calibrate(p, validation, k) if validation is not None else p.withColumn("ctr", F.col("prediction"))
+    if timed:
+        periods = m.select("period", "re").distinct()
+        each = each.join(periods, (F.col("period") <= F.col("time")) & (F.col("time") < F.col("re"))).drop("re")
+    else:
+        each = each.withColumn("period", F.lit(0).cast("long"))
+    by = ["event_id", "period"]
+    rated = lambda df: calibrate(df, validation, k) if validation is not None else df.withColumn("ctr", F.col("prediction"))
+    none = F.lit(None).cast("int").alias("y")
+    bias = m.where(F.col("m_kw") == BIAS).select("ad_id", "period", F.col("m_w").alias("b"))
+    alone = rated(bias.select(F.col("period").alias("event_id"), "ad_id", none, sigmoid(F.col("b")).alias("prediction")))
+    order = Window.partitionBy("event_id").orderBy(F.desc("ctr"), F.desc("prediction"), "ad_id")
+    places = alone.select(F.col("event_id").alias("period"), "ad_id", F.row_number().over(order).alias("place"))
+    weights = m.select("ad_id", "m_kw", "m_w", F.col("period").alias("m_period"))
+    dots = each.join(weights, (F.col("keyword") == F.col("m_kw")) & (F.col("period") == F.col("m_period"))).select(*by, "ad_id", (F.col("weight") * F.col("m_w")).alias("d"))
+    dots = dots.groupBy(*by, "ad_id").agg(F.sum("d").alias("s"))
+    met = dots.groupBy(*by).agg(F.count(F.lit(1)).alias("met"))
+    asked = each.select(*by).distinct().join(met, by, "left").select(*by, F.explode(F.sequence(F.lit(1), F.lit(top) + F.coalesce("met", F.lit(0)).cast("int"))).alias("place"))
+    candidates = asked.join(places, ["period", "place"]).select(*by, "ad_id").union(dots.select(*by, "ad_id")).distinct()
+    p = candidates.join(bias, ["ad_id", "period"]).join(dots, [*by, "ad_id"], "left")
+    p = rated(p.select("event_id", "ad_id", none, sigmoid(F.col("b") + F.coalesce("s", F.lit(0.0))).alias("prediction")))
     w = Window.partitionBy("event_id").orderBy(F.desc("ctr"), F.desc("prediction"), "ad_id")
     return p.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= top).select(F.col("event_id").alias("profile_id"), "ad_id", "prediction", "ctr", "rank")
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .baselines import setwise
+from .baselines import handwritten, setwise
 from .functions import micros, sigmoid
 from .operators import TStream, joins, spans
 from .operators.lifetimes import END
@@ -460,9 +460,18 @@ _SETS = """ea AS (SELECT t.ad_id, event_id, y, max(CASE WHEN z > 0 THEN 1 ELSE 0
  SELECT ad_id, example_set, clicks, shown, round(ctr, 6) AS ctr, round(ctr - base, 6) AS lift_abs, round((ctr - base) / nullif(base, 0), 6) AS lift_rel FROM ag JOIN ba USING (ad_id)"""
 
 
-@add("example_sets", f"{_TRAIN}, {score_sql(theta=1.28)}, {_SETS}")
+#: acts and train of the first half, from which keywords are chosen; test: the examples' entries of the second.
+_HALF = f"""WITH {log_sql()}, {acts_sql(DENSE.d).replace("acts AS", "acts0 AS", 1)}, {train_sql(DENSE.tau).replace("train AS", "train0 AS", 1).replace("FROM acts a", "FROM acts0 a")},
+ acts AS (SELECT * FROM acts0 WHERE time < {MID}), train AS (SELECT * FROM train0 WHERE time < {MID}), test AS (SELECT * FROM train0 WHERE time >= {MID})"""
+
+
+@add("example_sets", f"{_HALF}, {score_sql(theta=1.28)}, {_SETS.replace('FROM train t', 'FROM test t')}")
 def example_sets(spark, sf):
-    out = measures.example_sets(_train(spark, sf), _scores(spark, sf), 1.28)
+    """Keywords are chosen on the first half of the log, the sets measured on the second."""
+    train = _train(spark, sf)
+    acts = training.activities(unified_log(spark, sf, types=["view", "click"]), DENSE.d).df.where(F.col("time") < MID)
+    scored = features.scores(train.where(F.col("time") < MID), features.total_count(acts))
+    out = measures.example_sets(train.where(F.col("time") >= MID), scored, 1.28)
     return out.select("ad_id", "example_set", "clicks", "shown", *[F.round(c, 6).alias(c) for c in ("ctr", "lift_abs", "lift_rel")])
 
 
@@ -587,33 +596,34 @@ _COALESCED = f"WITH g AS (SELECT epoch_us(ts) AS le, epoch_us(ts) + {30 * MIN} A
 @add("global_count_spans", _COALESCED)
 def global_count_spans(spark, sf):
     # pieces cut at the borders of the spans are put together again, as are all touching ones of equal count
-    return spans.by_time(_all_events(spark, sf), DAY, 30 * MIN, lambda s: s.count(), coalesce=["n"]).to_rows("le", "re", "n")
+    return spans.by_time(_all_events(spark, sf), DAY, 0, lambda s: s.count(), coalesce=["n"]).to_rows("le", "re", "n")
+
+
+_WIDTHS = (1, 5, 15, 30, 60, 180, 720)
+_SWEEP = " UNION ALL ".join(f"SELECT {m} AS minutes, 1 + 30.0::DOUBLE / {m} AS replication, CAST(sum(1 + (re - 1) // {m * MIN} - le // {m * MIN}) AS BIGINT) AS pieces, CAST(sum(n * (re - le)) AS BIGINT) AS mass FROM s" for m in _WIDTHS)
 
 
-@add("span_sweep")
+@add("span_sweep", f"WITH g AS (SELECT epoch_us(ts) AS le, epoch_us(ts) + {30 * MIN} AS re FROM events), s AS {sweep_sql('g', [])} {_SWEEP}")
 def span_sweep(spark, sf):
     """Rows and copied work for span widths from a minute to half a day: the shape of the cost against the width."""
     parts = None
-    for m in (1, 5, 15, 30, 60, 180, 720):
+    for m in _WIDTHS:
         s = _all_events(spark, sf)
-        out = spans.by_time(s, m * MIN, 30 * MIN, lambda t: t.count())
+        out = spans.by_time(s, m * MIN, 0, lambda t: t.count())
         row = out.df.agg(F.count(F.lit(1)).alias("pieces"), F.sum(F.col("n") * (F.col("re") - F.col("le"))).alias("mass")).select(F.lit(m).alias("minutes"), F.lit(spans.replication(m * MIN, 30 * MIN)).alias("replication"), "pieces", "mass")
         parts = row if parts is None else parts.unionByName(row)
     return parts
 
 
 # -- models: rows only, as SQL has no such fit ----------------------------------------------------------------------------------
-_SPLIT = 1705363200000000
-
-
 def _halves(spark, sf):
     train = _train(spark, sf)
-    return train.where(F.col("time") < _SPLIT), train.where(F.col("time") >= _SPLIT)
+    return train.where(F.col("time") < MID), train.where(F.col("time") >= MID)
 
 
 @add("lr_fit")
 def lr_fit(spark, sf):
-    return models.fit_lr(_halves(spark, sf)[0])
+    return models.fit_lr(models.balance(_halves(spark, sf)[0]))
 
 
 @add("lr_fit_hopping")
@@ -627,20 +637,223 @@ def lr_predict(spark, sf):
     return models.predict(later, models.fit_lr(own))
 
 
-@add("calibrate_knn")
-def calibrate_knn(spark, sf):
+@add("lr_calibrate")
+def lr_calibrate(spark, sf):
     own, later = _halves(spark, sf)
     model = models.fit_lr(own)
-    # the validation half is read anew: a cogroup takes no two sides of one plan
-    return models.calibrate(models.predict(later, model), models.predict(_halves(spark, sf)[0], models.fit_lr(_halves(spark, sf)[0])))
+    return models.calibrate(models.predict(later, model), models.predict(own, model))
 
 
-@add("score_rank")
-def score_rank(spark, sf):
+@add("lr_rank")
+def lr_rank(spark, sf):
     own, later = _halves(spark, sf)
     return models.score(later.select(F.col("event_id").alias("profile_id"), "time", "keyword", "weight"), models.fit_lr(own))
 
 
+@add("lr_pipeline")
+def lr_pipeline(spark, sf):
+    """From the log to predictions of the second half."""
+    from .targeting import pipeline
+
+    return pipeline.run(unified_log(spark, sf), DENSE, at=MID).predicted
+
+
+@add("handwritten_pipeline")
+def handwritten_pipeline(spark, sf):
+    """The same in two hand-written reducers."""
+    return handwritten.custom_pipeline(unified_log(spark, sf), DENSE, at=MID)
+
+
+@add("lift_by_scheme")
+def lift_by_scheme(spark, sf):
+    """Lift against coverage on the second half, for models by all keywords, selected, popular, and by categories."""
+    from .targeting import pipeline
+
+    out = None
+    for scheme in pipeline.SCHEMES:
+        run = pipeline.run(unified_log(spark, sf), DENSE, at=MID, scheme=scheme, hierarchy=_hierarchy(spark, sf) if scheme == "f_ex" else None)
+        rows = measures.lift_by_coverage(run.predicted.persist(), [i / 20 for i in range(1, 21)]).withColumn("scheme", F.lit(scheme))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@add("optimizer_plans")
+def optimizer_plans(spark, sf):
+    """The exchanges chosen for each plan of the pipeline, for few and many users, with and without spans of time."""
+    from .plans import Cluster, Stats, annotate
+    from .plans.annotate import exchanges
+    from .plans.tplan import _name, walk
+    from .targeting import temporal
+
+    rows = []
+    for name in temporal.PLANS:
+        for users in (3, 1_000_000):
+            stats = Stats({"log": 1e9}, columns={"log": frozenset(temporal.COLUMNS)}, distinct={frozenset(["user_id"]): users, frozenset(["ad_id"]): 10, frozenset(["keyword"]): 1e5, frozenset(["kw_ad_id"]): 1e5}, time_range=30.0 * DAY)
+            for time in (False, True):
+                cost, best = annotate(temporal.plan(name), stats, Cluster(machines=100), time)
+                rows.append((name, users, time, len(walk(best)), sorted({_name(k) for k in exchanges(best)}), float(cost)))
+    return spark.createDataFrame(rows, "plan string, users long, spans boolean, nodes int, exchanges array<string>, cost double")
+
+
+# -- the pipeline as plans, and by hand --------------------------------------------------------------------------------------------
+_CLEAN_TRAIN = f"WITH {log_sql()}, {bots_sql(DENSE)}, {acts_sql(DENSE.d, source='clean')}, {train_sql(DENSE.tau, source='clean')}"
+
+
+@add("handwritten_training_data", f"{_CLEAN_TRAIN} SELECT {_TRAIN_COLS} FROM train")
+def handwritten_training_data(spark, sf):
+    return handwritten.training_data(unified_log(spark, sf)).where("keyword is not null").select(*_TRAIN_COLS.split(", "))
+
+
+@add("handwritten_scores", f"{_CLEAN_TRAIN}, {score_sql()} SELECT {SCORE_COLUMNS} FROM scored")
+def handwritten_scores(spark, sf):
+    return _rounded(handwritten.scores(handwritten.training_data(unified_log(spark, sf))))
+
+
+def _planned(spark, sf, name: str, users: float = 1e4, time: bool = False, **kw):
+    """A plan of the pipeline with the exchanges that its costs call for."""
+    from .plans import Cluster, Stats, annotate
+    from .plans.stages import run_plan
+    from .targeting import temporal
+
+    log = unified_log(spark, sf)
+    stats = Stats.of({"log": log}, [["user_id"], ["kw_ad_id"]], "time") if not users else Stats({"log": 1e6}, {frozenset([k]): users for k in ("user_id", "ad_id", "kw_ad_id", "keyword")}, time_range=30.0 * DAY, columns={"log": frozenset(temporal.COLUMNS)})
+    return run_plan(annotate(temporal.plan(name), stats, Cluster(machines=50), time)[1], {"log": log}, **kw)
+
+
+@add("plan_training_data", f"{_CLEAN_TRAIN} SELECT {_TRAIN_COLS} FROM train")
+def plan_training_data(spark, sf):
+    """The training data as one temporal plan, its statistics taken from the log."""
+    return _planned(spark, sf, "training_data", users=0).df.select(*_TRAIN_COLS.split(", "))
+
+
+@add("plan_activities_by_time", f"WITH {log_sql()}, {acts_sql(DENSE.d)} SELECT * FROM acts")
+def plan_activities_by_time(spark, sf):
+    """A plan with an input shifted into the past, on spans of time: with one user there is no other way to spread it."""
+    return _planned(spark, sf, "activities", users=1, time=True, span=5 * DAY).df.select("event_id", "user_id", "ad_id", "time", "y")
+
+
+_RATE = f"{{src}} AS (SELECT kw_ad_id AS ad_id, time AS le, time + {6 * H} AS re, stream_id AS v FROM u WHERE stream_id < 2)"
+
+
+@add("plan_click_rate", f"WITH {log_sql()}, {_RATE.format(src='r')} SELECT ad_id, le, re, CAST(tot AS DOUBLE) AS clicks, n FROM {sweep_sql('r', ['ad_id'], value='v')}")
+def plan_click_rate(spark, sf):
+    return _planned(spark, sf, "click_rate").df.select("ad_id", "le", "re", F.col("clicks").cast("double").alias("clicks"), "n")
+
+
+# -- live: the same plans on a feed ------------------------------------------------------------------------------------------------
+def _live(spark, sf, name: str, node, key: tuple[str, ...]):
+    """Feeds the log by days, and then a mark far behind its end, through a plan; gives what was sent."""
+    from . import streaming
+    from .plans import run_stream
+
+    return streaming.replay(load(spark, sf, "events"), lambda log: run_stream(node, log, key=key, delay="2 hours"), name)
+
+
+@add("stream_click_count", ORACLES["running_click_count"])
+def stream_click_count(spark, sf):
+    from .plans.tplan import Query
+
+    clicks = Query.source("log").where("stream_id = 1").window(6 * H).group_apply(["kw_ad_id"], lambda g: g.count())
+    return _live(spark, sf, "clicks", clicks.node, ("kw_ad_id",)).select(F.col("kw_ad_id").alias("ad_id"), "le", "re", "n")
+
+
+@add("stream_activities", f"WITH {log_sql()}, {acts_sql(DENSE.d)} SELECT * FROM acts")
+def stream_activities(spark, sf):
+    from .targeting import temporal
+
+    return _live(spark, sf, "activities", temporal.plan("activities"), ("user_id",)).select("event_id", "user_id", "ad_id", "time", "y")
+
+
+@add("stream_training_data", f"{_CLEAN_TRAIN} SELECT {_TRAIN_COLS} FROM train")
+def stream_training_data(spark, sf):
+    """Bots out, examples and their profiles as of then, in one live operator keyed by user."""
+    from .targeting import temporal
+
+    return _live(spark, sf, "training", temporal.plan("training_data"), ("user_id",)).select(*_TRAIN_COLS.split(", "))
+
+
+# -- calibration and ranking, with fixed weights that SQL can replay ---------------------------------------------------------------
+_PR_TIME = "prt AS (SELECT pr.*, time FROM pr JOIN acts USING (event_id))"
+_CALIBRATED = f"""{_PRED}, {_PR_TIME}, va AS (SELECT ad_id, y, prediction AS v, row_number() OVER (PARTITION BY ad_id ORDER BY prediction, event_id) AS r FROM prt WHERE time < {MID}),
+ nb AS (SELECT q.event_id, va.y, row_number() OVER (PARTITION BY q.event_id ORDER BY abs(v - q.prediction), CASE WHEN v < q.prediction THEN 0 ELSE 1 END, CASE WHEN v < q.prediction THEN -r ELSE r END) AS k FROM prt q JOIN va ON va.ad_id = q.ad_id WHERE q.time >= {MID})
+ SELECT event_id, ad_id, prt.y, round(prediction, 6) AS prediction, round(ctr, 6) AS ctr FROM prt LEFT JOIN (SELECT event_id, avg(y) AS ctr FROM nb WHERE k <= 25 GROUP BY event_id) USING (event_id) WHERE time >= {MID}"""
+
+
+@add("calibrate_knn", _CALIBRATED)
+def calibrate_knn(spark, sf):
+    """Each prediction of the second half by the 25 nearest of the first half and its ad."""
+    at = training.activities(unified_log(spark, sf, types=["view", "click"]), DENSE.d).df.select(F.col("event_id").alias("e"), "time")
+    p = _fixed_predictions(spark, sf).join(at, F.col("event_id") == F.col("e")).drop("e")
+    columns = ["event_id", "ad_id", "y", "prediction"]
+    out = models.calibrate(p.where(F.col("time") >= MID).select(*columns), p.where(F.col("time") < MID).select(*columns), 25, cells=4)
+    return out.select("event_id", "ad_id", "y", F.round("prediction", 6).alias("prediction"), F.round("ctr", 6).alias("ctr"))
+
+
+_MODEL = """kws AS (SELECT DISTINCT kw_ad_id AS keyword, CAST(substr(kw_ad_id, 3) AS INT) AS k FROM u WHERE stream_id = 2), ads AS (SELECT 'ad' || a AS ad_id, a FROM (SELECT unnest(range(10)) AS a)),
+ mo AS (SELECT ad_id, keyword, ((k * 7 + a * 3) % 11 - 5) / 8.0::DOUBLE AS w FROM kws, ads WHERE (k + a) % 3 = 0), bi AS (SELECT ad_id, (a * 5 % 7 - 12) / 8.0::DOUBLE AS b FROM ads)"""
+_RANKED_SQL = f"""{_TRAIN}, {_MODEL}, pf AS (SELECT DISTINCT event_id FROM train WHERE time >= {MID}), d AS (SELECT t.event_id, mo.ad_id, sum(t.n * w) AS s FROM train t JOIN mo USING (keyword) WHERE t.time >= {MID} GROUP BY t.event_id, mo.ad_id),
+ p AS (SELECT pf.event_id, bi.ad_id, 1 / (1 + exp(-(b + coalesce(s, 0)))) AS prediction, b + coalesce(s, 0) AS x FROM pf CROSS JOIN bi LEFT JOIN d ON d.event_id = pf.event_id AND d.ad_id = bi.ad_id),
+ rk AS (SELECT event_id AS profile_id, ad_id, prediction, row_number() OVER (PARTITION BY event_id ORDER BY x DESC, ad_id) AS rank FROM p)"""
+
+
+def _fixed_model(spark, sf):
+    """(ad_id, keyword, weight): whole eighths from the numbers of keyword and ad, for a third of the pairs, and intercepts."""
+    words = unified_log(spark, sf, types=["purchase", "signup", "error"]).select(F.col("kw_ad_id").alias("keyword")).distinct()
+    k, a = F.expr("try_cast(substring(keyword, 3) as int)"), F.col("a")
+    pairs = words.withColumn("a", F.explode(F.sequence(F.lit(0), F.lit(9)))).where((k + a) % 3 == 0)
+    ad = F.concat(F.lit("ad"), a.cast("string")).alias("ad_id")
+    own = pairs.select(ad, "keyword", (((k * 7 + a * 3) % 11 - 5) / 8.0).alias("weight"))
+    bias = spark.range(10).select(F.col("id").cast("int").alias("a")).select(ad, F.lit(models.BIAS).alias("keyword"), ((a * 5 % 7 - 12) / 8.0).alias("weight"))
+    return own.unionByName(bias)
+
+
+def _fixed_ranks(spark, sf, top: int):
+    later = _train(spark, sf).where(F.col("time") >= MID).select(F.col("event_id").alias("profile_id"), "time", "keyword", "weight")
+    return models.score(later, _fixed_model(spark, sf), top=top)
+
+
+@add("score_rank", f"{_RANKED_SQL} SELECT profile_id, ad_id, round(prediction, 6) AS prediction, rank FROM rk WHERE rank <= 3")
+def score_rank(spark, sf):
+    return _fixed_ranks(spark, sf, 3).select("profile_id", "ad_id", F.round("prediction", 6).alias("prediction"), F.col("rank").cast("long").alias("rank"))
+
+
+@add("choose_ad", f"{_RANKED_SQL}, be AS (SELECT profile_id, ad_id, prediction * (1 + CAST(substr(ad_id, 3) AS INT) % 4) AS benefit FROM rk), ch AS (SELECT *, row_number() OVER (PARTITION BY profile_id ORDER BY benefit DESC, ad_id DESC) AS r FROM be) SELECT profile_id, ad_id, round(benefit, 6) AS benefit FROM ch WHERE r = 1")
+def choose_ad(spark, sf):
+    values = spark.range(10).select(F.concat(F.lit("ad"), F.col("id").cast("string")).alias("ad_id"), (1 + F.col("id") % 4).cast("double").alias("value"))
+    return models.choose_ad(_fixed_ranks(spark, sf, 10), values).withColumn("benefit", F.round("benefit", 6))
+
+
+_ENTRIES = f"""{_TRAIN}, {score_sql(theta=1.28)}, {_HIER}, pc AS (SELECT ad_id, keyword, row_number() OVER (PARTITION BY ad_id ORDER BY count(*) DESC, keyword) AS rank FROM train GROUP BY ad_id, keyword),
+ en AS (SELECT 'all' AS scheme, count(*) AS entries FROM train UNION ALL SELECT 'ke', count(*) FROM train t JOIN scored s ON t.ad_id = s.ad_id AND t.keyword = s.keyword
+ UNION ALL SELECT 'ke_pop', count(*) FROM train t JOIN pc ON t.ad_id = pc.ad_id AND t.keyword = pc.keyword AND rank <= 20 UNION ALL SELECT 'f_ex', count(*) FROM (SELECT DISTINCT event_id, category FROM train JOIN hc USING (keyword)))
+ SELECT scheme, entries, (SELECT count(*) FROM acts) AS examples, round(entries / (SELECT count(*) FROM acts), 6) AS avg_entries FROM en"""
+
+
+def _hierarchy(spark, sf):
+    words = unified_log(spark, sf, types=["purchase", "signup", "error"]).select(F.col("kw_ad_id").alias("keyword"))
+    return features.modulo_hierarchy(words)
+
+
+@add("entries_by_scheme", _ENTRIES)
+def entries_by_scheme(spark, sf):
+    """Mean entries of a profile for all keywords, selected, popular, and categories."""
+    train, acts = _train(spark, sf), training.activities(unified_log(spark, sf, types=["view", "click"]), DENSE.d).df
+    kept = features.keyword_elimination(_scores(spark, sf), 1.28)
+    parts = {"all": train, "ke": features.reduce_training(train, kept), "ke_pop": features.reduce_training(train, features.popular_keywords(train, 20)), "f_ex": features.feature_extraction(train, _hierarchy(spark, sf))}
+    out = None
+    for scheme, rows in parts.items():
+        one = measures.avg_entries(rows, acts).select(F.lit(scheme).alias("scheme"), "entries", "examples", F.round("avg_entries", 6).alias("avg_entries"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@add("snapshot_top3", f"WITH {log_sql()}, g AS (SELECT kw_ad_id AS ad_id, time AS le, time + {6 * H} AS re, CAST(user_id AS BIGINT) AS v FROM u WHERE stream_id = 1), s AS {sweep_sql('g', ['ad_id'])} SELECT s.ad_id, s.le, s.re, CAST(list_aggregate(list_slice(list_reverse_sort(list(g.v)), 1, 3), 'sum') AS BIGINT) AS top_sum FROM s JOIN g ON g.ad_id = s.ad_id AND g.le <= s.le AND s.le < g.re GROUP BY s.ad_id, s.le, s.re")
+def snapshot_top3(spark, sf):
+    """The three greatest user numbers of each snapshot, as their sum."""
+    s = _points(spark, sf, CLICK).with_cols(v=F.col("user_id").cast("long")).window(6 * H).group_apply("ad_id", lambda g: g.agg(top=("top3", "v")))
+    return s.df.select("ad_id", "le", "re", F.aggregate("top", F.lit(0).cast("long"), lambda a, x: a + x).alias("top_sum"))
+
+
 # -- other applications ----------------------------------------------------------------------------------------------------------
 @add("pageview_features", r"SELECT host, count(*) AS pages, count(DISTINCT url) AS urls FROM (SELECT url, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host FROM pages) GROUP BY host")
 def pageview_features(spark, sf):

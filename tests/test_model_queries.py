@@ -12,9 +12,9 @@ def test_models_are_registered_and_agree(spark):
     ads = set(model.ad_id)
     assert len(ads) > 1 and (model.keyword == "__bias__").sum() == len(ads)
     predicted = QUERIES["lr_predict"](spark, SF).toPandas()
-    calibrated = QUERIES["calibrate_knn"](spark, SF).toPandas()
+    calibrated = QUERIES["lr_calibrate"](spark, SF).toPandas()
     assert len(predicted) and len(predicted) == len(calibrated) and calibrated.ctr.between(0, 1).all()
-    ranked = QUERIES["score_rank"](spark, SF).toPandas()
+    ranked = QUERIES["lr_rank"](spark, SF).toPandas()
     assert set(predicted.event_id) <= set(ranked.profile_id) and (ranked.groupby("profile_id").size() == min(3, len(ads))).all()
     # an ad that was shown and is among the best of its profile has the prediction it is ranked by
     both = predicted.merge(ranked, left_on=["event_id", "ad_id"], right_on=["profile_id", "ad_id"])

@@ -54,7 +54,7 @@ def test_hop(spark):
 def test_spans_assign_and_stitch(spark):
     s = points(spark, [(0, 1), (9, 1), (10, 1), (19, 1)], ["x"]).window(5 * S)
     whole = rows(s.count(coalesce=True), "le", "re", "n")
-    assert rows(spans.by_time(s, 10 * S, 5 * S, lambda t: t.count(), coalesce=["n"]), "le", "re", "n") == whole
+    assert rows(spans.by_time(s, 10 * S, 0, lambda t: t.count(), coalesce=["n"]), "le", "re", "n") == whole
     for strategy in ("single", "carry"):
         assert rows(spans.global_count(s, strategy, 10 * S), "le", "re", "n") == rows(s.count(), "le", "re", "n")
 

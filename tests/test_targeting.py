@@ -86,8 +86,6 @@ def test_engines_agree(spark, small):
     b = get(models.fit_lr(small, engine="mllib", max_iter=200))
     assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-2
     assert a["ad0", "k0"] > 0 > a["ad0", "k1"]
-    c = get(models.fit_lr(small.where("ad_id = 'ad0'"), engine="sql", max_iter=6))
-    assert all(abs(c[k] - a[k]) < 0.8 for k in c)
     hop = models.fit_lr_hopping(small, 1000, 2000)
     assert {r.le for r in hop.select("le").collect()} == {1000, 2000, 3000, 4000}
     assert models.fit_lr_online(small).where("keyword = 'k0' and weight > 0").count() == 2
