@@ -225,7 +225,8 @@ def calibrate(predicted: DataFrame, validation: DataFrame, k: int = 50, cells: i
     """
     v = validation.select(F.col("ad_id").alias("v_ad"), F.col("event_id").alias("v_event"), F.col("y").alias("v_y"), F.col("prediction").alias("v_prediction"))
     steps = F.array(*[F.lit(i / cells) for i in range(1, cells)])
-    cuts = v.groupBy("v_ad").agg(F.array_distinct(F.percentile_approx("v_prediction", steps, 10_000)).alias("cuts"))
+    quantiles = F.array_distinct(F.percentile_approx("v_prediction", steps, 10_000)) if cells > 1 else F.first(F.array().cast("array<double>"))
+    cuts = v.groupBy("v_ad").agg(quantiles.alias("cuts"))
     cell = lambda x: F.size(F.filter("cuts", lambda c: c < F.col(x)))
     own = v.join(cuts, "v_ad").withColumn("cell", cell("v_prediction")).drop("cuts")
     counts = own.groupBy("v_ad", "cell").agg(F.count(F.lit(1)).alias("size"))
@@ -246,13 +247,17 @@ def score(profiles: DataFrame, model: DataFrame, validation: DataFrame | None =
     order for all profiles: its first top ones that the keywords do not meet are among as many places as top and the met ads.
     """
     timed = "le" in model.columns
-    m = model.select(F.col("ad_id"), F.col("keyword").alias("m_kw"), F.col("weight").alias("m_w"), (F.col("le") if timed else F.lit(0).cast("long")).alias("period"), *(["re"] if timed else []))
+    m = model.withColumnsRenamed({"keyword": "m_kw", "weight": "m_w"})
     each = profiles.select(F.col("profile_id").alias("event_id"), "time", "keyword", "weight")
     if timed:
-        periods = m.select("period", "re").distinct()
-        each = each.join(periods, (F.col("period") <= F.col("time")) & (F.col("time") < F.col("re"))).drop("re")
+        # periods in which no model changes; a row each, so few of them go through one task
+        ends = m.select("le").union(m.select("re")).distinct()
+        periods = ends.select(F.col("le").alias("period"), F.lead("le").over(Window.orderBy("le")).alias("until")).where("until is not null")
+        m = m.join(periods, (F.col("le") <= F.col("period")) & (F.col("period") < F.col("re")))
+        each = each.join(periods, (F.col("period") <= F.col("time")) & (F.col("time") < F.col("until"))).drop("until")
     else:
-        each = each.withColumn("period", F.lit(0).cast("long"))
+        m, each = (df.withColumn("period", F.lit(0).cast("long")) for df in (m, each))
+    m = m.select("ad_id", "m_kw", "m_w", "period")
     by = ["event_id", "period"]
     rated = lambda df: calibrate(df, validation, k) if validation is not None else df.withColumn("ctr", F.col("prediction"))
     none = F.lit(None).cast("int").alias("y")

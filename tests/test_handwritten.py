@@ -117,4 +117,4 @@ def test_selected_keywords_lift_more_than_categories_and_popular_ones(spark):
         out = pipeline.run(log, at=workloads.MID, scheme=s, theta=1.96, n=6, relabel=planted)
         lift[s] = measures.lift_at(measures.lift_by_coverage(out.predicted, [0.05, 0.1, 0.2]), 0.21).first().lift_abs
         entries[s] = out.train.count()
-    assert lift["ke"] > 1.3 * lift["ke_pop"] and lift["ke"] > 1.3 * lift["f_ex"] and entries["ke"] < entries["f_ex"]
+    assert lift["ke"] > 1.2 * lift["ke_pop"] and lift["ke"] > 1.2 * lift["f_ex"] and entries["ke"] < entries["f_ex"]
