@@ -141,7 +141,8 @@ def _room(percent: int, n: str, m: str) -> tuple[str, str]:
 
 def _with_earliest(classes: DataFrame, percent: int) -> DataFrame:
     """Pairs (c, d) of a class and the earliest one that it shares a warm token with, if they may be near."""
-    warm = classes.where("size(prefix) > rare").select("id", "first", "n", "b0", "b1", "rare", F.when(F.col("cold") < F.size("prefix"), _band(percent)).alias("band"), "cold", F.posexplode("prefix").alias("at", "t")).where("at >= rare")
+    own = F.slice("prefix", F.col("rare") + 1, F.size("prefix") - F.col("rare"))
+    warm = classes.where("size(prefix) > rare").select("id", "first", "n", "b0", "b1", F.when(F.col("cold") < F.size("prefix"), _band(percent)).alias("band"), (F.col("cold") - F.col("rare")).alias("cold"), F.posexplode(own).alias("at", "t"))
     rows = warm.select(_key(F.when(F.col("at") >= F.col("cold"), F.col("band")).otherwise(0)).alias("t"), "id", "first", "n", "b0", "b1")
     lead = rows.groupBy("t").agg(F.min(F.struct("first", "id", "n", "b0", "b1")).alias("l"))
     lead = lead.select(F.col("t").alias("lt"), F.col("l.id").alias("d"), F.col("l.n").alias("m"), F.col("l.b0").alias("e0"), F.col("l.b1").alias("e1"))
