@@ -47,7 +47,7 @@ def test_time_does_not_grow_with_what_is_live(spark):
     assert tuple(got) == (n // 2, n + n // 2 - 1) and time.time() - begin < 60
 
 
-@pytest.mark.parametrize("name", ["snapshot_distinct", "snapshot_max", "snapshot_min"])
+@pytest.mark.parametrize("name", ["snapshot_distinct", "snapshot_max", "snapshot_min", "snapshot_distinct_users"])
 def test_no_frame_moves_along(spark, name):
     plan = workloads.QUERIES[name](spark, f"{DATA}/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
     assert "RowFrame, unbounded" in plan and "RangeFrame, -" not in plan
