@@ -51,7 +51,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     from temporal_engine import _tokenizer_assets
 
     path = _tokenizer_assets.path("piece_bpe_32k.model")
-    both = sentencepiece.decode_pieces(sentencepiece.encode_pieces(docs, path, keep=["doc_id", "source", "lang"]), path)
+    both = sentencepiece.round_trip(docs, path, keep=["doc_id", "source", "lang"])
     return both.select("doc_id", "source", "lang", F.size("ids").cast("long").alias("n_tokens"), "ids", F.col("decoded").alias("text"))
 
 

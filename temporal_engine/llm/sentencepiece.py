@@ -408,6 +408,13 @@ def decode_pieces(encoded: DataFrame, model: str, keep: list[str] | None = None,
     return encoded.select(*[F.col(f"`{c}`") for c in keep], "ids").mapInArrow(_decode(model, kind), ", ".join(x for x in (_ddl(encoded, keep), "ids array<int>, decoded string") if x))
 
 
+def round_trip(docs: DataFrame, model: str, text: str = "text", keep: list[str] | None = None, kind: int | None = None) -> DataFrame:
+    """decode_pieces of encode_pieces in one worker for each task, so a core holds one model and one cache, not two."""
+    keep = [c for c in docs.columns if c != text] if keep is None else keep
+    both = lambda batches: _decode(model, kind)(_encode(model, kind)(batches))
+    return docs.select(*[F.col(f"`{c}`") for c in keep], F.col(text).alias("__text")).mapInArrow(both, ", ".join(x for x in (_ddl(docs, keep), "ids array<int>, decoded string") if x))
+
+
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         ids = batch.column(2)

@@ -38,3 +38,8 @@ def test_near_stage_keeps_one_of_each_group(spark, frame):
     rows = [(1, text, "s", "en"), (2, text, "s", "en"), (3, text + " more", "s", "en"), (4, "own text of this one", "s", "en")]
     out = corpus_pipeline.drop_copies(spark, frame(rows), "")
     assert sorted(r.doc_id for r in out.collect()) == [1, 4]
+
+
+def test_encoding_runs_in_one_worker_a_task(spark):
+    out = corpus_pipeline.encode(spark, load(spark, f"{DATA}/sf0.001", "documents"), "")
+    assert out._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
