@@ -51,3 +51,21 @@ def test_time_does_not_grow_with_what_is_live(spark):
 def test_no_frame_moves_along(spark, name):
     plan = workloads.QUERIES[name](spark, f"{DATA}/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
     assert "RowFrame, unbounded" in plan and "RangeFrame, -" not in plan
+
+
+@pytest.mark.parametrize("name,passes", [("snapshot_distinct", 2), ("snapshot_max", 2), ("snapshot_min", 2), ("snapshot_distinct_users", 2)])
+def test_rows_are_dealt_once_and_joined_with_nothing(spark, name, passes):
+    plan = workloads.QUERIES[name](spark, f"{DATA}/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    # besides the rows, only the marks of cells are dealt; windows: one along time, one back along time or of the values
+    assert "Join" not in plan and plan.count("Window [") == passes and plan.count("RepartitionByExpression") == 1
+
+
+@pytest.mark.parametrize("kinds", [("distinct",), ("count", "distinct"), ("min",), ("max",), ("avg", "distinct")])
+def test_each_kind_by_itself(spark, kinds):
+    r, w = random.Random(7), 10
+    # begins at borders of cells and just before them, cells without a begin, one value again and again
+    rows = [(r.choice(["a", None]), r.choice([0, 9, 10, 19, 20, 29, 50, 57, 120, r.randrange(-30, 200)]), r.choice([None, 4, 4, 5])) for _ in range(80)]
+    s = TStream.points(spark.createDataFrame(rows, "k string, at long, v long"), "at").select("k", "v").window(w)
+    got = s.group_apply("k", lambda g: g.agg(**{f: (f, "v") for f in kinds})).to_rows("k", "le", "re", *kinds)
+    want = [(*x[:3], *(x[3 + KINDS.index(f)] for f in kinds)) for x in brute(rows, w)]
+    assert sorted((tuple(x) for x in got.collect()), key=str) == sorted(want, key=str)
