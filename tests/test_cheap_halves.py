@@ -1,4 +1,4 @@
-"""What halves are spared: sorts that look into rows, a decimal number for each row."""
+"""What halves are spared: sorts that look into rows, frames over all rows of a value, a decimal number for each row."""
 
 import math
 import re
@@ -26,3 +26,12 @@ def test_instants_come_along_time_and_values_without_decimals(spark, name):
     p = plan(spark, name)
     assert re.search(r"Sort \[t#\d+L? ASC NULLS FIRST\], false", p) and "round(" not in p
     assert "isnotnull(unix_micros" not in p  # the time was worked out once for a filter and once more for the rows
+
+
+@pytest.mark.parametrize("name", ["snapshot_distinct_users", "snapshot_distinct"])
+def test_rows_of_a_value_see_only_their_neighbours(spark, name):
+    p = plan(spark, name)
+    own = next(x for x in p.splitlines() if "Window [" in x and "lag(" in x)
+    # sorted by the value first, which tells rows apart; no frame reaches over all rows of a value
+    assert re.search(r"\], \[__c0#\d+L?, __cell#", own) and "unboundedfollowing" not in own
+    assert re.search(r"Sort \[t#\d+L? ASC NULLS FIRST\], false", p)
