@@ -1,8 +1,8 @@
 """Operator 3: line dedup by an exact set-similarity join.
 
 A line's tokens are its distinct lower-cased words.  Lines with equal token sets are one class.  A class's tokens are ordered
-by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed.  Classes that meet in a
-prefix token are candidates if their sizes, bit maps of their sets, and the places of the tokens they meet in leave room for
+by rarity, and only the prefix that two sets of the asked similarity must share in part is indexed, of the smaller set of a pair
+a shorter one than of the larger.  Classes that meet in a prefix token are candidates if their sizes, bit maps of their sets, and the places of the tokens they meet in leave room for
 the similarity.  Candidates are decided by the Jaccard similarity of the full token sets, made again from the texts.  A line
 goes if an earlier line, in the order of doc_id, text and line number, has a similarity of at least the threshold; the first of
 each class stays unless an earlier class is near.
@@ -11,10 +11,10 @@ Near copies of one line, however many, are not paired with each other: among the
 occurrences, each first meets the earliest one, and those that are near it are decided.  Only classes that are still open then
 meet all others.
 
-Texts are cut into words once.  Up to the candidates, a token is 32 bits of its hash: two tokens of a line that fall together
+Texts are cut into words once.  Up to the candidates, a token is 31 bits of its hash: two tokens of a line that fall together
 are both kept, so common tokens stay common and the filters stay safe.  Rarity is counted over all lines in 262,144
 hash buckets, a table of fixed size; any order of tokens gives right results, rarer ones first give few candidates.  A token that
-holds more than one in HOT of all tokens meets only classes of its own and the neighbouring bands of sizes, so no frequent word
+holds more than one in HOT of all tokens meets only classes of its own and the next larger band of sizes, so no frequent word
 brings all its classes together.  Where a table must be cut down to rows that take part in something, a bit map of fixed size
 drops most of the others before the shuffle, and a join decides.
 
@@ -99,12 +99,18 @@ def _in_sieve(table: DataFrame, *columns) -> Column:
     return F.pmod(F.call_function("shiftrightunsigned", word, F.pmod(h, F.lit(64)).cast("int")), F.lit(2)) == 1
 
 
+def ranks(tokens: str, levels: Column) -> Column:
+    """Level of each token's bucket, then the token.  No rank is null, and the type says so: only then Spark sorts them as plain numbers."""
+    rank = lambda t: F.shiftleft(F.get(levels, t.bitwiseAND(BUCKETS - 1)).cast("long"), 32).bitwiseOR(t)
+    return F.transform(tokens, lambda t: F.coalesce(rank(t), F.lit(0).cast("long")))
+
+
 def _classes(table: DataFrame, percent: int) -> DataFrame:
-    """id, c, first (place of its first line), n, b0 and b1 (bit map), prefix (rarest first), rare and cold (how many of its tokens
-    are not warm, and not hot)."""
+    """id, c, first (place of its first line), lines (their number), n, b0 and b1 (bit map), prefix (rarest first), rare and cold
+    (how many of its tokens are not warm, and not hot)."""
     levels, total = _levels(table)
     stored = F.split(F.lit(",".join(map(str, levels))), ",").cast("array<tinyint>")
-    rank = F.transform("tok", lambda t: F.shiftleft(F.coalesce(F.get(stored, t.bitwiseAND(BUCKETS - 1)), F.lit(0).cast("tinyint")).cast("long"), 32).bitwiseOR(t.cast("long").bitwiseAND(0xFFFFFFFF)))
+    rank = ranks("tok", stored)
     # sets of more than WIDE tokens have two words, the first for tokens whose seventh bit is 0
     b0 = F.when(F.col("n") > WIDE, bit_map("tok", 0)).otherwise(bit_map("tok"))
     b1 = F.when(F.col("n") > WIDE, bit_map("tok", 1)).otherwise(F.lit(0).cast("long"))
@@ -112,10 +118,14 @@ def _classes(table: DataFrame, percent: int) -> DataFrame:
     # sets so small that no other set can reach the similarity need no prefix
     size = F.expr(f"case when {percent} * (n + 1) <= 100 * n then n - ({percent} * n + 99) div 100 + 1 else 0 end").cast("int")
     ranked = ranked.select(*_PLACE, "c", "n", "b0", "b1", F.slice("r", F.lit(1), size).alias("r"))
-    low = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
-    below = lambda level: F.size(F.filter("r", lambda x: x < (level << 32)))
+    low = lambda x: x.bitwiseAND(0x7FFFFFFF).cast("int")
+
+    def below(level: int) -> Column:
+        """How many ranks lie below the level; the ends of the sorted array mostly tell."""
+        return F.when(F.get("r", F.size("r") - 1) < (level << 32), F.size("r")).when(F.get("r", F.lit(0)) >= (level << 32), 0).otherwise(F.size(F.filter("r", lambda x: x < (level << 32))))
+
     ranked = ranked.select(F.struct(*_PLACE).alias("place"), "c", "n", "b0", "b1", F.transform("r", low).alias("prefix"), below(_level(WARM)).alias("rare"), below(_level(total / HOT)).alias("cold"))
-    classes = ranked.groupBy("c").agg(F.min("place").alias("first"), *[F.first(x).alias(x) for x in ("n", "b0", "b1", "prefix", "rare", "cold")])
+    classes = ranked.groupBy("c").agg(F.min("place").alias("first"), F.count(F.lit(1)).alias("lines"), *[F.first(x).alias(x) for x in ("n", "b0", "b1", "prefix", "rare", "cold")])
     return classes.withColumn("id", F.monotonically_increasing_id())
 
 
@@ -129,10 +139,14 @@ def _key(k: Column) -> Column:
     return F.shiftleft(F.col("t").cast("long"), 8).bitwiseOR(k)
 
 
+def _least(percent: int, n: str, m: str) -> str:
+    """What sets of sizes n and m must have in common: a pair of similarity s has at least s (n + m) / (1 + s) tokens in common."""
+    return f"(({percent} * ({n} + {m}) + {99 + percent}) div {100 + percent})"
+
+
 def _room(percent: int, n: str, m: str) -> tuple[str, str]:
     """Conditions: what sets of sizes n and m must have in common, and whether sizes and bit maps (b0, b1 and e0, e1) allow it."""
-    # a pair of sizes n, m and similarity s has at least s (n + m) / (1 + s) tokens in common
-    need = f"(({percent} * ({n} + {m}) + {99 + percent}) div {100 + percent})"
+    need = _least(percent, n, m)
     # a bit that only one map has is a token that only one set has; maps of one word and of two meet as one word
     two = f"least({n} - bit_count(b0 & ~e0) - bit_count(b1 & ~e1), {m} - bit_count(e0 & ~b0) - bit_count(e1 & ~b1))"
     one = f"least({n} - bit_count((b0 | b1) & ~(e0 | e1)), {m} - bit_count((e0 | e1) & ~(b0 | b1)))"
@@ -150,35 +164,41 @@ def _with_earliest(classes: DataFrame, percent: int) -> DataFrame:
     return pairs.select(F.col("id").alias("c"), "d").distinct()
 
 
-def _candidates(classes: DataFrame, late: DataFrame, percent: int) -> DataFrame:
-    """Pairs of classes (c, d), by their numbers, that may be near, each once; c is still open.
+def _index(classes: DataFrame, late: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Rows of the classes as the smaller (t, c, b0, b1, zx) and as the larger (t, d, e0, e1, zy) of a pair.
 
-    A row of the index is five numbers, as it is what the join shuffles most: token and band, class, bit map, and in one number
-    from the highest bit down the token's place (15 bits, later ones count as the last of these, which is safe), the set's size
-    (45), whether the class is late (1), and the band that the row stands in: its own, the next larger, the next smaller (2).
+    Sets of sizes n <= m have a share of 2 s / (1 + s) of n in common, so one of the tokens before the last so many of the smaller
+    is also among the prefix of the larger.  A hot token stands in the larger's own band, and for the smaller in its own and the
+    next.  A row is five numbers, as it is what the join shuffles most: token and band, class, bit map, and in one number from the
+    highest bit down the token's place (15 bits, later ones count as the last of these, which is safe), the set's size (47), and
+    whether the class is late (1).
     """
-    indexed = classes.where("size(prefix) > 0").join(late.select(F.col("c").alias("id"), F.lit(4).alias("late")), "id", "left")
+    indexed = classes.where("size(prefix) > 0").join(late.select(F.col("c").alias("id"), F.lit(1).alias("late")), "id", "left")
     indexed = indexed.select("id", "n", "b0", "b1", "prefix", "cold", F.coalesce("late", F.lit(0)).alias("late"), F.when(F.col("cold") < F.size("prefix"), _band(percent)).alias("band"))
-    sizes = lambda role: F.shiftleft(F.least("at", F.lit((1 << 15) - 1)).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("n").cast("long"), 3) + F.col("late") + role)
+    short = F.slice("prefix", F.lit(1), F.expr(f"n - {_least(percent, 'n', 'n')} + 1").cast("int"))
     hot = F.col("at") >= F.col("cold")
+    z = F.shiftleft(F.least("at", F.lit((1 << 15) - 1)).cast("long"), 48).bitwiseOR(F.shiftleft(F.col("n").cast("long"), 1) + F.col("late"))
+
+    def rows(df: DataFrame, tokens: Column, band: Column) -> DataFrame:
+        each = df.select("id", "n", "b0", "b1", "cold", "late", "band", F.posexplode(tokens).alias("at", "t"))
+        return each.select(_key(F.when(hot, band).otherwise(0)).alias("t"), "id", "b0", "b1", z.alias("z"), hot.alias("hot"))
 
-    def rows(df: DataFrame) -> DataFrame:
-        each = df.select("id", "n", "b0", "b1", "cold", "late", "band", F.posexplode("prefix").alias("at", "t"))
-        return each.select(_key(F.when(hot, F.col("band")).otherwise(0)).alias("t"), "id", "b0", "b1", sizes(0).alias("z"))
+    own, up = F.col("band"), F.col("band") + 1
+    smaller = rows(indexed, short, own).union(rows(indexed.where("cold < size(prefix)"), short, up).where("hot"))
+    return smaller.drop("hot").toDF("t", "c", "b0", "b1", "zx"), rows(indexed, F.col("prefix"), own).drop("hot").toDF("t", "d", "e0", "e1", "zy")
 
-    near = indexed.where("cold < size(prefix)").select("id", "n", "b0", "b1", "cold", "late", "band", F.posexplode("prefix").alias("at", "t")).where(hot)
-    up = near.select(_key(F.col("band") + 1).alias("t"), "id", "b0", "b1", sizes(1).alias("z"))
-    down = near.where("late = 4").select(_key(F.col("band") - 1).alias("t"), "id", "b0", "b1", sizes(2).alias("z"))
-    x = rows(indexed.where("late = 0")).toDF("t", "c", "b0", "b1", "zx")
-    y = rows(indexed).union(up).union(down).toDF("t", "d", "e0", "e1", "zy")
-    n, m = (f"shiftright({z} & {(1 << 48) - 1}, 3)" for z in ("zx", "zy"))
+
+def _candidates(classes: DataFrame, late: DataFrame, percent: int) -> DataFrame:
+    """Pairs of classes (c, d), by their numbers, that may be near, each once; one of them is still open at least."""
+    x, y = _index(classes, late, percent)
+    n, m = (f"shiftright({z} & {(1 << 48) - 1}, 1)" for z in ("zx", "zy"))
     need, room = _room(percent, n, m)
-    # two open classes of one band meet twice, and count once; those of neighbouring bands meet where the larger is
-    pairs = x.join(y, "t").where("c <> d and case when zy & 7 = 0 then c < d else true end").where(room)
+    # of a pair, c is the smaller, by numbers if the sizes are equal
+    pairs = x.join(y, "t").where(f"({n} < {m} or {n} = {m} and c < d) and zx & zy & 1 = 0").where(room)
     # all common tokens up to the last that the prefixes share are met; behind it, at most what is left of either set is common,
     # and of what is left, nothing of the prefix that ends at the rarer token
-    rest = lambda v: f"(({percent} * {v} + 99) div 100 - 1)"
-    left = F.expr(f"least({n} - shiftright(zx, 48) - 1, {m} - shiftright(zy, 48) - 1, greatest({rest(n)}, {rest(m)})) - {need}")
+    rest = f"greatest({_least(percent, n, n)}, ({percent} * {m} + 99) div 100) - 1"
+    left = F.expr(f"least({n} - shiftright(zx, 48) - 1, {m} - shiftright(zy, 48) - 1, {rest}) - {need}")
     pairs = pairs.select("c", "d", left.alias("left"))
     return pairs.groupBy("c", "d").agg(F.count(F.lit(1)).alias("met"), F.min("left").alias("left")).where("met + left >= 0").select("c", "d")
 
@@ -205,7 +225,7 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     texts = _texts(docs, key, text)
     lines = texts.select("did", "th", F.posexplode(F.split(F.lower("text"), "\n")).alias("no", "line"))
     lines = lines.select(*_PLACE, _hashes(F.col("line")).alias("h"))
-    tokens = F.transform("h", lambda t: F.shiftright(t, 32).cast("int"))
+    tokens = F.transform("h", lambda t: F.call_function("shiftrightunsigned", t, F.lit(33)).cast("int"))
     cut = scratch.table(lines.select(*_PLACE, F.size("h").alias("n"), F.xxhash64(F.sort_array("h")).alias("c"), tokens.alias("tok")), "tokens", dictionary=False)
     classes = scratch.table(_classes(cut, percent), "classes")
     table = scratch.table(cut.where("n > 0").select(*_PLACE, "c"), "lines")
@@ -215,7 +235,9 @@ def removed_lines(docs: DataFrame, percent: int = 80, key: str = "doc_id", text:
     pairs = scratch.table(_candidates(classes, late, percent), "pairs")
     scratch.release()
     late = late.union(_later(pairs, classes, texts, scratch, "late", percent)).distinct()
-    marked = classes.join(late.select(F.col("c").alias("id"), F.lit(True).alias("late")), "id", "left").select("c", "first", "late")
+    marked = classes.select("id", "c", "first", "lines").join(late.select(F.col("c").alias("id"), F.lit(True).alias("late")), "id", "left")
+    # a line that is alone in a class that is not late stays
+    marked = marked.where("lines > 1 or late").select("c", "first", "late")
     gone = table.join(marked, "c").where(F.coalesce("late", F.lit(False)) | (F.struct(*_PLACE) != F.col("first")))
     return scratch.table(gone.groupBy("did", "th").agg(F.collect_set("no").alias("gone")), "gone")
 
